@@ -8,8 +8,11 @@ Five values make a band; documents that share a band meet in its bucket.
 2. Rows with equal digests are one class (exact copies never meet in a bucket).
 3. In each bucket the classes are held against one centre, not against each other; links
    are confirmed on the full sets. Buckets whose classes are then in one component are
-   done. A second centre goes over the rest, and last all pairs of classes of one bucket
-   that still are in different components: no cap on buckets, no lost link within them.
+   done. In the rest, classes that share too few shingles with all others together are
+   settled without a comparison. A second centre, the least edited class of each bucket,
+   goes over what is left. Last come all pairs of one bucket that still are in different
+   components and whose counts allow a link: as rows for buckets of up to 64 classes, block
+   against block of sets for larger ones. No bucket is capped, no link in one is lost.
 4. Components of the confirmed links by star contraction.
 
 At a likeness of exactly 0.8 a pair shares none of the 32 bands with probability
@@ -31,6 +34,7 @@ from multisieve.llm.components import connected_components
 from multisieve.llm.shingles import mix, shingle_set
 
 PERMUTATIONS, BAND_ROWS = 80, 5
+LARGE_BUCKET, BLOCK_SETS, BLOCK_CONTENT = 64, 512, 400_000
 SIGNED = "doc_id long, n_shingles long, digest binary, bands array<long>"
 
 
@@ -108,19 +112,25 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     )
 
 
-def _near_sizes(percent: int):
-    return 100 * F.least("nu", "nv") >= percent * F.greatest("nu", "nv")
+def _may_link(percent: int):
+    """Whether sizes alone allow a link.
+
+    su, sv count the shingles that at least one other open class has too; only those can
+    be in the intersection, so it has at most the smaller of them.
+    """
+    shared = F.least("su", "sv")
+    return 100 * shared >= percent * (F.col("nu") + F.col("nv") - shared)
 
 
 def _against_centre(rows: DataFrame, pick, percent: int) -> DataFrame:
-    centre = rows.groupBy("key").agg(pick(F.struct("cls", "n")).alias("c")).select(
-        "key", F.col("c.cls").alias("u"), F.col("c.n").alias("nu")
+    centre = rows.groupBy("key").agg(pick(F.struct("cls", "n", "s")).alias("c")).select(
+        "key", F.col("c.cls").alias("u"), F.col("c.n").alias("nu"), F.col("c.s").alias("su")
     )
     return (
-        rows.select("key", F.col("cls").alias("v"), F.col("n").alias("nv"))
+        rows.select("key", F.col("cls").alias("v"), F.col("n").alias("nv"), F.col("s").alias("sv"))
         .join(centre, "key")
         .filter(F.col("u") != F.col("v"))
-        .filter(_near_sizes(percent))
+        .filter(_may_link(percent))
         .select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
         .distinct()
     )
@@ -135,25 +145,99 @@ def _mixed(rows: DataFrame, components: DataFrame) -> DataFrame:
     return placed.join(open_keys.select("key"), "key", "left_semi")
 
 
-def _against_centre_max(rows: DataFrame, percent: int) -> DataFrame:
-    return _against_centre(rows, F.max, percent)
+def _against_core(rows: DataFrame, percent: int) -> DataFrame:
+    """Pairs with each bucket's least edited class: few shingles of its own, then the most shingles."""
+    edited = F.struct((F.col("n") - F.col("s")) / F.col("n"), -F.col("n"), F.col("cls"))
+    return _against_centre(rows, lambda x: F.min_by(x, edited), percent)
 
 
 def _across_components(rows: DataFrame, percent: int) -> DataFrame:
     """All pairs of one bucket that are still in different components."""
     one, two = (
-        rows.select("key", F.col("cls").alias(x), F.col("n").alias(f"n{x}"), F.col("component").alias(f"c{x}"))
+        rows.select(
+            "key", F.col("cls").alias(x), F.col("n").alias(f"n{x}"), F.col("s").alias(f"s{x}"), F.col("component").alias(f"c{x}")
+        )
         for x in "uv"
     )
     return (
         one.join(two, "key")
         .filter((F.col("cu") != F.col("cv")) & (F.col("u") < F.col("v")))
-        .filter(_near_sizes(percent))
+        .filter(_may_link(percent))
         .select("u", "v")
         .distinct()
     )
 
 
+def _spanning_links(group: pa.Table, percent: int) -> tuple[list[int], list[int]]:
+    """Links between the components of up to two blocks of sets, one for each merger."""
+    cls, comp = group.column("cls").to_numpy(), group.column("component").to_numpy()
+    block = group.column("block").to_numpy()
+    lists = group.column("hashes").combine_chunks()
+    flat = lists.flatten().to_numpy()
+    size = np.diff(lists.offsets.to_numpy())
+    owner = np.repeat(np.arange(len(cls)), size)
+    number = np.unique(flat, return_inverse=True)[1]
+    often = np.bincount(number)[number] > 1
+    owner, number = owner[often], np.unique(number[often], return_inverse=True)[1]
+    order = np.argsort(number, kind="stable")
+    owner, number = owner[order], number[order]
+    common = np.zeros((len(cls), len(cls)), dtype=np.float32)
+    width = 4096
+    for at in range(0, int(number[-1]) + 1 if len(number) else 0, width):
+        lo, hi = np.searchsorted(number, (at, at + width))
+        has = np.zeros((len(cls), width), dtype=np.float32)
+        has[owner[lo:hi], number[lo:hi] - at] = 1
+        common += has @ has.T
+    linked = 100 * common >= percent * (size[:, None] + size[None, :] - common)
+    linked &= comp[:, None] != comp[None, :]
+    if block.min() != block.max():
+        linked &= block[:, None] != block[None, :]
+    parent = {int(c): int(c) for c in comp}
+
+    def root(c: int) -> int:
+        while parent[c] != c:
+            parent[c] = c = parent[parent[c]]
+        return c
+
+    us, vs = [], []
+    for i, j in zip(*np.nonzero(np.triu(linked, 1)), strict=True):
+        a, b = root(int(comp[i])), root(int(comp[j]))
+        if a != b:
+            parent[a] = b
+            us.append(int(min(cls[i], cls[j])))
+            vs.append(int(max(cls[i], cls[j])))
+    return us, vs
+
+
+def _block_against_block(rows: DataFrame, sets: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
+    """Links across components within large buckets; sets meet in blocks, no pair becomes a row.
+
+    Large buckets with a common class are one field. A field is cut into blocks of bounded
+    content, and each two blocks meet in one task.
+    """
+    low = rows.groupBy("key").agg(F.min("cls").alias("v"))
+    fields = connected_components(rows.join(low, "key").select(F.col("cls").alias("u"), "v"), scratch)
+    placed = scratch.stash(
+        rows.select("cls", "n", "component").distinct().join(fields.select(F.col("node").alias("cls"), F.col("component").alias("field")), "cls")
+    )
+    extent = placed.groupBy("field").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("content")).select(
+        "field", F.greatest(F.ceil(F.col("m") / BLOCK_SETS), F.ceil(F.col("content") / BLOCK_CONTENT)).cast("int").alias("blocks")
+    )
+    dealt = (
+        placed.join(extent, "field")
+        .withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
+        .join(sets, "cls")
+        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+        .select("field", "cls", "component", "block", "hashes", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
+    )
+
+    def meet(group: pa.Table) -> pa.Table:
+        us, vs = _spanning_links(group, percent)
+        return pa.table({"u": pa.array(us, pa.int64()), "v": pa.array(vs, pa.int64())})
+
+    return dealt.groupBy("field", "i", "j").applyInArrow(meet, "u long, v long")
+
+
 def _merged(components: DataFrame, links: DataFrame, scratch: Scratch) -> DataFrame:
     """Components after further links, which join the old components."""
     known = components.select(F.col("node"), F.col("component"))
@@ -168,6 +252,21 @@ def _merged(components: DataFrame, links: DataFrame, scratch: Scratch) -> DataFr
     return moved.select("node", F.coalesce("now", "component").alias("component")).union(fresh.select("node", "component"))
 
 
+def _able(rows: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Open bucket rows with their shared-shingle counts, without classes that can have no link.
+
+    A shingle that no other open class has is in no intersection with any of them. Texts
+    that differ from their group by edits of their own lose so many shingles that this
+    settles them without a comparison.
+    """
+    open_sets = sets.join(rows.select("cls").distinct(), "cls", "left_semi")
+    spread = open_sets.select("cls", F.explode("hashes").alias("h"))
+    alone = spread.groupBy("h").agg(F.min("cls").alias("cls"), F.count(F.lit(1)).alias("m")).filter("m = 1")
+    lone = alone.groupBy("cls").agg(F.count(F.lit(1)).alias("lone"))
+    counted = rows.drop("s", "component").join(lone, "cls", "left").withColumn("s", F.col("n") - F.coalesce("lone", F.lit(0)))
+    return counted.drop("lone").filter(100 * F.col("s") >= percent * F.col("n"))
+
+
 def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_shingles, component_id, kept.
 
@@ -186,6 +285,7 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80) -> Da
     banded = (
         signed.join(classes.select(F.col("cls").alias("row")), "row", "left_semi")
         .select(F.explode("bands").alias("key"), F.col("row").alias("cls"), F.col("n_shingles").alias("n"))
+        .withColumn("s", F.col("n"))
     )
     busy = banded.groupBy("key").agg(F.count(F.lit(1)).alias("m")).filter("m > 1").select("key")
     buckets = scratch.stash(banded.join(busy, "key", "left_semi"))
@@ -207,11 +307,21 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80) -> Da
     )
 
     components = scratch.stash(connected_components(scratch.stash(_confirmed(first, sets, percent)), scratch))
-    rest = scratch.stash(_mixed(buckets, components))
-    for pairs in (_against_centre_max, _across_components):
+    rest = scratch.stash(_mixed(_able(scratch.stash(_mixed(buckets, components)), sets, percent), components))
+    def by_core(rows: DataFrame) -> DataFrame:
+        return _confirmed(_against_core(rows, percent), sets, percent)
+
+    def across(rows: DataFrame) -> DataFrame:
+        crowd = rows.groupBy("key").agg((F.count(F.lit(1)) > LARGE_BUCKET).alias("large"))
+        sized = scratch.stash(rows.join(crowd, "key"))
+        few = _confirmed(_across_components(sized.filter("not large"), percent), sets, percent)
+        many = sized.filter("large").drop("large")
+        return few if many.isEmpty() else few.union(_block_against_block(many, sets, percent, scratch))
+
+    for compare in (by_core, across):
         if rest.isEmpty():
             break
-        links = scratch.stash(_confirmed(pairs(rest, percent), sets, percent))
+        links = scratch.stash(compare(rest))
         if not links.isEmpty():
             components = scratch.stash(_merged(components, links, scratch))
             rest = scratch.stash(_mixed(rest, components))
