@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from multisieve.llm import minhash
+from multisieve.llm import ann, fingerprints, htmltext, minhash, secrets, toxicity, urlfilter
 from multisieve.llm.common import load
 
 
@@ -12,8 +13,38 @@ def op1_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(load(spark, sf_dir, "documents"), width=4, percent=80)
 
 
+def op2_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.fingerprint_neighbours(load(spark, sf_dir, "documents"))
+
+
+def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urlfilter.judge_urls(load(spark, sf_dir, "pages"))
+
+
+def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan_secrets(load(spark, sf_dir, "documents")).drop("accepted", "text_key")
+
+
+def op5_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.nearest(load(spark, sf_dir, "embeddings"), is_query=F.pmod("id", F.lit(20)) == 0)
+
+
+def op6_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return htmltext.extract_text(load(spark, sf_dir, "pages"))
+
+
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score_toxicity(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
+
+
 QUERIES = {
     "op1_minhash_near_dedup": op1_minhash_near_dedup,
+    "op2_document_fingerprints": op2_document_fingerprints,
+    "op3_url_filter": op3_url_filter,
+    "op4_secret_scan": op4_secret_scan,
+    "op5_nearest_neighbours": op5_nearest_neighbours,
+    "op6_html_extraction": op6_html_extraction,
+    "op7_toxicity": op7_toxicity,
 }
 
 ORACLES: dict[str, str] = {}
