@@ -79,7 +79,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, categories: Sequence[tup
     last = f"is_{categories[-1][0]}"
     order = [F.xxhash64("doc_id"), F.col("doc_id"), *(F.col(f"is_{n}") for n, _ in categories)]
     sides = [marks.filter(F.col(last) == side).orderBy(*order).limit(sample // 2) for side in (0, 1)]
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(sides[0].union(sides[1]), "doc_id")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(sides[0].union(sides[1])), "doc_id")
 
 
 def fit_chain(
