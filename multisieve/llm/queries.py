@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from multisieve.llm import ann, fingerprints, htmltext, minhash, secrets, toxicity, urlfilter
+from multisieve.llm import ann, fingerprints, htmltext, minhash, mixing, packing, quality, secrets, toxicity, urlfilter
 from multisieve.llm.common import load
 
 
@@ -37,6 +37,28 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score_toxicity(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
 
 
+#: Target shares of expected tokens by language.
+LANGUAGE_WEIGHTS = {"en": 0.55, "de": 0.15, "fr": 0.15, "es": 0.15}
+
+
+def op8_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"), LANGUAGE_WEIGHTS)
+
+
+def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.score_quality(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
+
+
+def tokenizer_path() -> str:
+    from multisieve import _tokenizer_assets
+
+    return str(_tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(load(spark, sf_dir, "documents"), tokenizer_path())
+
+
 QUERIES = {
     "op1_minhash_near_dedup": op1_minhash_near_dedup,
     "op2_document_fingerprints": op2_document_fingerprints,
@@ -45,6 +67,9 @@ QUERIES = {
     "op5_nearest_neighbours": op5_nearest_neighbours,
     "op6_html_extraction": op6_html_extraction,
     "op7_toxicity": op7_toxicity,
+    "op8_source_mixing": op8_source_mixing,
+    "op9_quality": op9_quality,
+    "op10_best_fit_packing": op10_best_fit_packing,
 }
 
 ORACLES: dict[str, str] = {}
