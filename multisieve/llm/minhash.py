@@ -34,7 +34,7 @@ from multisieve.llm.components import connected_components
 from multisieve.llm.shingles import mix, shingle_set
 
 PERMUTATIONS, BAND_ROWS = 80, 5
-LARGE_BUCKET, BLOCK_SETS, BLOCK_CONTENT = 64, 512, 400_000
+LARGE_BUCKET, BLOCK_SETS, BLOCK_CONTENT = 64, 256, 100_000
 SIGNED = "doc_id long, n_shingles long, digest binary, bands array<long>"
 
 
@@ -182,7 +182,7 @@ def _spanning_links(group: pa.Table, percent: int) -> tuple[list[int], list[int]
     order = np.argsort(number, kind="stable")
     owner, number = owner[order], number[order]
     common = np.zeros((len(cls), len(cls)), dtype=np.float32)
-    width = 4096
+    width = 1024
     for at in range(0, int(number[-1]) + 1 if len(number) else 0, width):
         lo, hi = np.searchsorted(number, (at, at + width))
         has = np.zeros((len(cls), width), dtype=np.float32)
