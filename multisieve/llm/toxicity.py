@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from multisieve.llm.linear import Sparse, fit, informative, sigmoid
 
 WIDTH = 1 << 20
-SAMPLE = 16_000
+SAMPLE = 10_000
 FOLDS = 3
 FEATURES = 3000
 _WORD = re.compile(r"[^\W\d_]+")
@@ -99,7 +99,7 @@ def fit_chain(
     schema = "doc_id long, found array<int>, " + ", ".join(f"is_{n} int" for n in names)
     got = labelled_sample(docs, labels, categories, sample).mapInArrow(run, schema).toArrow().combine_chunks()
     order = np.lexsort((got.column(0).to_numpy(),))
-    lists = [np.asarray(x, dtype=np.int64) for x in got.column(1).combine_chunks().to_numpy(zero_copy_only=False)] if len(got) else []
+    lists = [np.asarray(x) for x in got.column(1).combine_chunks().to_numpy(zero_copy_only=False)] if len(got) else []
     x = Sparse.of([lists[k] for k in order], WIDTH)
     y = np.column_stack([got.column(2 + k).to_numpy()[order] for k in range(len(names))]) if len(got) else np.zeros((0, len(names)))
     fold = np.array([zlib.crc32(str(k).encode()) % FOLDS for k in got.column(0).to_numpy()[order]], dtype=int)
