@@ -65,13 +65,13 @@ def _cat(spark, sf_dir, catalog) -> DataFrame:
     return C.table(spark, sf_dir, catalog[0])
 
 
-def _find(catalog, table="documents", key="doc_id", text="text", fold=False, nocase=False, engine="sieve", **options):
+def _find(catalog, source="documents", key="doc_id", text="text", fold=False, nocase=False, engine="sieve", **options):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         patterns = _cat(spark, sf_dir, catalog)
         if nocase:
             patterns = patterns.withColumn("nocase", F.lit(True))
         plan = scan.build_engine(PatternSet.of(patterns), engine, **options)
-        docs = _t(spark, sf_dir, table).select(key, text)
+        docs = _t(spark, sf_dir, source).select(key, text)
         if fold:
             docs = docs.withColumn(text, F.translate(text, C.UPPER, C.LOWER))
         return scan.find_all(docs, plan, text, [key])
