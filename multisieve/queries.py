@@ -633,7 +633,7 @@ def _null_safe(spark, sf_dir):
     patterns = _cat(spark, sf_dir, GROUPED)
     found = scan.find_all(_t(spark, sf_dir, "documents"), SievePlan.compile(patterns.select("pid", "pat")), "text", ["doc_id", "lang"])
     pairs = found.select("doc_id", "lang", "pid").distinct()
-    return pairs.join(F.broadcast(patterns.select("pid", "grp")), (pairs.pid == F.col("pid")) if False else "pid").filter(F.col("grp").eqNullSafe(F.col("lang"))).groupBy("pid").agg(F.count(F.lit(1)).alias("docs"))
+    return pairs.join(F.broadcast(patterns.select("pid", "grp")), "pid").filter(F.col("grp").eqNullSafe(F.col("lang"))).groupBy("pid").agg(F.count(F.lit(1)).alias("docs"))
 
 
 @_query("q_props_match", "SELECT event_id, event_type, cast(json_extract_string(props, '$.k') AS int) AS k FROM events WHERE contains(props, '\"k\": 6')")
@@ -676,7 +676,9 @@ def _udtf(spark, sf_dir):
 @_query("q_udaf_bitmap")
 def _udaf(spark, sf_dir):
     p = _registered(spark, sf_dir)
-    return spark.sql(f"SELECT role, bit_count(conv(substr(hex({p}_bitmap(text)), 13000, 15), 16, 10)) AS bits FROM {{c}} GROUP BY role", c=_t(spark, sf_dir, "conversations"))
+    bits = "aggregate(split(hex(b), ''), 0, (n, x) -> n + bit_count(cast(conv(x, 16, 10) AS int)))"
+    inner = f"SELECT role, {p}_bitmap(text) AS b FROM {{c}} GROUP BY role"
+    return spark.sql(f"SELECT role, {bits} AS bits FROM ({inner})", c=_t(spark, sf_dir, "conversations"))
 
 
 @_query("q_any_of_rewrite", f"SELECT page_id FROM pages WHERE {_BAD('html')}")
@@ -697,7 +699,7 @@ _FLOWS = "SELECT conv_id AS k, string_agg(text, '' ORDER BY turn) AS t FROM conv
 
 @_query("q_stream_flow_matches", O.find_all(WORDS[1], _FLOWS, "conv_id"))
 def _flow(spark, sf_dir):
-    found = flows.find_all_stream(_stream(spark, sf_dir, "conversations"), SievePlan.compile(_cat(spark, sf_dir, WORDS)), "conv_id", "turn", "text")
+    found = flows.find_all_stream(_stream(spark, sf_dir, "conversations"), SievePlan.compile(_cat(spark, sf_dir, WORDS)), "conv_id", "turn", "text", timeout_ms=None)
     return flows.run_available(found, f"flow_{uuid.uuid4().hex[:8]}")
 
 
@@ -708,13 +710,14 @@ _EVENT_HITS = O.matches(_EVENT_CAT, "SELECT event_id AS k, event_type || ' ' ||
 
 def _event_hits(spark, sf_dir, stream=True):
     events = _stream(spark, sf_dir, "events") if stream else _t(spark, sf_dir, "events")
-    text = events.select("event_id", "ts", F.concat_ws(" ", "event_type", "props").alias("body"))
+    text = events.select("event_id", F.col("ts").cast("timestamp").alias("ts"), F.concat_ws(" ", "event_type", "props").alias("body"))
     return scan.find_all(text, SievePlan.compile(_EVENT_PATTERNS), "body", ["event_id", "ts"])
 
 
 def _windowed(**how):
     def run(spark, sf_dir):
-        return flows.run_available(flows.alerts(_event_hits(spark, sf_dir), "ts", ["pid"], **how), f"alerts_{uuid.uuid4().hex[:8]}", "complete")
+        counted = flows.run_available(flows.alerts(_event_hits(spark, sf_dir), "ts", ["pid"], **how), f"alerts_{uuid.uuid4().hex[:8]}", "complete")
+        return counted.withColumns({c: F.col(c).cast("timestamp_ntz") for c in ("w_start", "w_end")})
 
     return run
 

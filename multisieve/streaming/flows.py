@@ -57,15 +57,18 @@ def _unpack(raw: bytes) -> dict[int, bytes]:
     return out
 
 
-def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, timeout_ms: int = 600_000) -> DataFrame:
+def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, timeout_ms: int | None = 600_000) -> DataFrame:
     """flow, pid, start (byte in the flow), len over a stream of packets.
 
     State per flow is the last bytes a match may begin in, and packets that came early; a
-    flow that is silent for ``timeout_ms`` gives up its gaps and is forgotten.
+    flow that is silent for ``timeout_ms`` gives up its gaps and is forgotten. Without a
+    timeout, as a run over what is there needs it, packets behind a gap wait on.
     """
     shared = packets.sparkSession.sparkContext.broadcast(plan)
     schema = f"`{flow}` {packets.schema[flow].dataType.simpleString()}, pid long, start long, len int"
 
+    limit = GroupStateTimeout.NoTimeout if timeout_ms is None else GroupStateTimeout.ProcessingTimeTimeout
+
     def step(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         old = None
         if state.exists:
@@ -79,14 +82,15 @@ def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, ti
             state.remove()
         else:
             state.update((new[0], new[1], new[2], _pack(new[3])))
-            state.setTimeoutDuration(timeout_ms)
+            if timeout_ms is not None:
+                state.setTimeoutDuration(timeout_ms)
         if found:
             yield pd.DataFrame([(key[0], *m) for m in found], columns=[flow, "pid", "start", "len"])
 
     return (
         packets.select(F.col(flow), F.col(seq).cast("long").alias("flow_seq"), F.col(text).alias("flow_text"))
         .groupBy(flow)
-        .applyInPandasWithState(step, schema, STATE, "append", GroupStateTimeout.ProcessingTimeTimeout)
+        .applyInPandasWithState(step, schema, STATE, "append", limit)
     )
 
 
