@@ -28,6 +28,7 @@ from multisieve.llm.tokens import EOS, Encoder
 CAPACITY = 2048
 ROUNDS = 500
 STEP = 0.15
+SHARPNESS = 20.0
 PIECES = "part int, nth long, doc_id long, piece int, start long, length long, ids_crc32 long"
 
 _ENCODERS: dict[str, Encoder] = {}
@@ -68,19 +69,19 @@ def price(values: np.ndarray, lengths: np.ndarray, capacity: int) -> dict[int, i
 
 
 def fractional(lengths: np.ndarray, counts: np.ndarray, capacity: int, rounds: int = ROUNDS) -> dict[tuple, float]:
-    """Configuration -> amount, by multiplicative weights; amounts sum to about the supply."""
+    """Configuration -> amount, by multiplicative weights; no length gets more than its supply."""
     covered = np.zeros(len(lengths))
     amounts: dict[tuple, float] = defaultdict(float)
     for _ in range(rounds if len(lengths) else 0):
         lead = covered - np.average(covered, weights=lengths * counts)
-        values = lengths / capacity * np.exp(-np.clip(lead, -20, 20))
+        values = lengths / capacity * np.exp(-np.clip(SHARPNESS * lead, -20, 20))
         config = price(values, lengths, capacity)
         config = {k: min(c, int(counts[k])) for k, c in config.items()}
         most = min(counts[k] / c for k, c in config.items())
         amounts[tuple(sorted(config.items()))] += STEP * most
         for k, c in config.items():
             covered[k] += STEP * most * c / counts[k]
-    scale = np.average(covered, weights=lengths * counts) if len(lengths) else 1.0
+    scale = covered.max() if len(lengths) else 1.0  # no length is over-covered
     return {config: x / scale for config, x in amounts.items()} if scale > 0 else {}
 
 
