@@ -126,7 +126,7 @@ def required_literal(regex: str) -> str | None:
                 i = regex.index("}", i)
             c = ""
         after = regex[i + 1] if i + 1 < len(regex) else ""
-        if c and depth == 0 and after not in "*?{":
+        if c and depth == 0 and after not in ("*", "?", "{"):
             run += c
             if after == "+":
                 best, run = max(best, run, key=len), ""
