@@ -1,4 +1,7 @@
-"""Headline timings: one JSON line, seconds per query (best of runs after a warm-up)."""
+"""Headline timings: one JSON line, seconds per query (best of BENCH_RUNS, after one warm-up query).
+
+A query's time holds building its catalog and plan; the engines' rates are of scans alone.
+"""
 
 from __future__ import annotations
 
@@ -20,12 +23,11 @@ from multisieve.patterns import PatternSet  # noqa: E402
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-RUNS = int(os.environ.get("BENCH_RUNS", "3"))
+RUNS = int(os.environ.get("BENCH_RUNS", "1"))
 
 QUERIES = (
-    "q_find_all_bench", "q_find_all_license", "q_find_all_waf_pages", "q_find_all_words", "q_find_all_nocase", "q_find_all_mixed_lengths",
-    "q_width_1", "q_width_3", "q_no_progressive", "q_no_two_stage", "q_automaton_full", "q_block_shift", "q_qgram", "q_bloom_hybrid",
-    "q_hits_per_pattern", "q_ids_alerts", "q_waf_verdicts", "q_host_classes", "q_av_scan", "q_regex_prefilter", "q_regex_scan", "q_contamination",
+    "q_find_all_bench", "q_find_all_license", "q_find_all_waf_pages", "q_find_all_words", "q_find_all_mixed_lengths", "q_no_progressive",
+    "q_hits_per_pattern", "q_ids_alerts", "q_waf_verdicts", "q_av_scan", "q_regex_prefilter",
 )
 ENGINES = (
     ("sieve", {}), ("automaton_full", {"layout": "full"}), ("automaton_banded", {"layout": "banded"}), ("block_shift", {}), ("qgram", {}), ("bloom", {}),
@@ -50,16 +52,17 @@ def main() -> None:
     spark.sparkContext.setLogLevel("OFF")
     sink = lambda df: df.write.format("noop").mode("overwrite").save()
     seconds = {}
+    sink(matcher.QUERIES["q_find_all_mixed_lengths"](spark, SF_DIR))  # starts workers and compiles code
     for name in QUERIES:
-        sink(matcher.QUERIES[name](spark, SF_DIR))
+        print(name, file=sys.stderr, flush=True)
         seconds[name] = round(min(timed(lambda n=name: sink(matcher.QUERIES[n](spark, SF_DIR)))), 3)
 
     docs = spark.read.parquet(f"{SF_DIR}/documents.parquet").select("text")
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] / 1e6
     rates = {}
-    for label, catalog in (("bench", matcher.BENCH), ("mixed", matcher.MIXED)):
+    for label, catalog, engines in (("bench", matcher.BENCH, ENGINES), ("mixed", matcher.MIXED, ENGINES[:2])):
         patterns = PatternSet.of(matcher._cat(spark, SF_DIR, catalog))
-        for name, options in ENGINES:
+        for name, options in engines:
             plan = scan.build_engine(patterns, name.split("_full")[0].split("_banded")[0], **options)
             took = timed(lambda p=plan: scan.count_hits(docs, p, "text").collect())
             rates[f"{label}:{name}"] = {"min": round(min(took), 3), "mean": round(sum(took) / len(took), 3), "max": round(max(took), 3), "mb_s": round(size / min(took), 1)}
