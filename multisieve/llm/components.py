@@ -17,13 +17,12 @@ def _nearest(links: DataFrame) -> DataFrame:
 
 
 def _to_neighbours(links: DataFrame) -> DataFrame:
-    """Hang every larger neighbour of u on u's smallest neighbour."""
+    """Hang every larger neighbour of u on u's smallest neighbour (rows may repeat)."""
     both = links.union(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
     return (
         both.join(_nearest(both), "u")
         .filter(F.col("v") > F.col("u"))
         .select(F.col("v").alias("u"), F.col("low").alias("v"))
-        .distinct()
     )
 
 
@@ -52,7 +51,7 @@ def connected_components(links: DataFrame, scratch: Scratch) -> DataFrame:
     empty table gives an empty result.
     """
     now = scratch.stash(
-        links.filter("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
+        links.filter("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
     )
     mark = _mark(now)
     while mark[0]:
