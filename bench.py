@@ -23,6 +23,7 @@ from multisieve.patterns import PatternSet  # noqa: E402
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
+BUDGET = float(os.environ.get("BENCH_BUDGET_S", "240"))  # no further engine begins after that
 RUNS = int(os.environ.get("BENCH_RUNS", "1"))
 
 QUERIES = (
@@ -51,11 +52,11 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("OFF")
     sink = lambda df: df.write.format("noop").mode("overwrite").save()
-    seconds = {}
+    seconds, began_all = {}, time.perf_counter()
     sink(matcher.QUERIES["q_find_all_mixed_lengths"](spark, SF_DIR))  # starts workers and compiles code
     for name in QUERIES:
-        print(name, file=sys.stderr, flush=True)
         seconds[name] = round(min(timed(lambda n=name: sink(matcher.QUERIES[n](spark, SF_DIR)))), 3)
+        print(name, seconds[name], file=sys.stderr, flush=True)
 
     docs = spark.read.parquet(f"{SF_DIR}/documents.parquet").select("text")
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] / 1e6
@@ -63,6 +64,8 @@ def main() -> None:
     for label, catalog, engines in (("bench", matcher.BENCH, ENGINES), ("mixed", matcher.MIXED, ENGINES[:2])):
         patterns = PatternSet.of(matcher._cat(spark, SF_DIR, catalog))
         for name, options in engines:
+            if time.perf_counter() - began_all > BUDGET:
+                break
             plan = scan.build_engine(patterns, name.split("_full")[0].split("_banded")[0], **options)
             took = timed(lambda p=plan: scan.count_hits(docs, p, "text").collect())
             rates[f"{label}:{name}"] = {"min": round(min(took), 3), "mean": round(sum(took) / len(took), 3), "max": round(max(took), 3), "mb_s": round(size / min(took), 1)}
