@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Mapping, Sequence
+from collections.abc import Iterator, Mapping, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -260,6 +260,13 @@ def group_plans(patterns: DataFrame, config: SieveConfig | None = None) -> Mappi
     return {g: SievePlan.compile(ps, config) for g, ps in rows.items()}
 
 
+def pattern_blocks(patterns: DataFrame, size: int) -> Iterator[DataFrame]:
+    """All of a catalog with pids from 0 in pieces of ``size`` pids, each small enough to collect."""
+    last = patterns.agg(F.max("pid")).first()[0]
+    for low in range(0, -1 if last is None else last + 1, size):
+        yield patterns.filter((F.col("pid") >= low) & (F.col("pid") < low + size))
+
+
 def traffic_histogram(df: DataFrame, text: str, width: int = 2, fraction: float = 0.01, seed: int = 5) -> np.ndarray:
     """Window frequencies of a sample of rows, for the min_traffic offset rule."""
     def run(batches):

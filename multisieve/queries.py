@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import tempfile
 import uuid
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -222,6 +224,90 @@ for _mix in C.MIXES:
 
     _add(f"q_rules_{_mix}", _frag_docs, f"SELECT pid, cast(count(*) AS bigint) AS docs FROM documents, ({_frag[1]}) p WHERE contains(text, p.pat) GROUP BY pid")
 
+# ---- whole catalogs and published sizes: no SQL, which would be too slow ------------
+
+BLOCK = 200_000  # patterns of one plan; larger catalogs are searched plan by plan
+
+
+def _whole(spark, sf_dir, rows, nocase=False) -> list[DataFrame]:
+    """The blocks of a catalog of all ``rows``, which are numbered and written once."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    path = f"{(base or 'file://' + tempfile.mkdtemp(prefix='multisieve-')).rstrip('/')}/catalog-{uuid.uuid4().hex}"
+    C.numbered_whole(C.table(spark, sf_dir, rows)).write.parquet(path)
+    patterns = spark.read.parquet(path)
+    return list(scan.pattern_blocks(patterns.withColumn("nocase", F.lit(True)) if nocase else patterns, BLOCK))
+
+
+def _find_whole(rows, shared=(), fold=False, nocase=False):
+    """Every occurrence of every row of a catalog; ``shared`` patterns have pids below it."""
+
+    def run(spark, sf_dir):
+        docs = _t(spark, sf_dir, "documents").select("doc_id", "text")
+        if fold:
+            docs = docs.withColumn("text", F.translate("text", C.UPPER, C.LOWER))
+        blocks = [*(_cat(spark, sf_dir, x) for x in shared), *_whole(spark, sf_dir, rows, nocase)]
+        if shared:
+            blocks[len(shared):] = [b.withColumn("pid", F.col("pid") + 100_000) for b in blocks[len(shared):]]
+        return reduce(DataFrame.union, (scan.find_all(docs, SievePlan.compile(b), "text", ["doc_id"]) for b in blocks))
+
+    return run
+
+
+_ALL_WORDS, _ALL_GROUPED = C.word_rows("spark", 3), C.grouped_word_rows("spark")
+_add("q_find_all_words_whole", _find_whole(_ALL_WORDS, fold=True))
+_add("q_find_all_nocase_whole", _find_whole(_ALL_WORDS, nocase=True))
+_add("q_find_all_mixed_whole", _find_whole(C.word_rows("spark", 2), [(C.mixed_fixed("spark"),)]))
+
+
+@_query("q_hits_words_whole")
+def _hits_whole(spark, sf_dir):
+    docs = _t(spark, sf_dir, "documents").select(F.translate("text", C.UPPER, C.LOWER).alias("text"))
+    return reduce(DataFrame.union, (scan.count_hits(docs, SievePlan.compile(b), "text") for b in _whole(spark, sf_dir, _ALL_WORDS)))
+
+
+@_query("q_group_restricted_whole")
+def _grouped_whole(spark, sf_dir):
+    docs = _t(spark, sf_dir, "documents")
+    return reduce(DataFrame.union, (scan.find_all(docs, scan.group_plans(b), "text", ["doc_id"], group="lang") for b in _whole(spark, sf_dir, _ALL_GROUPED)))
+
+
+@_query("q_keyword_filter_whole")
+def _keywords_whole(spark, sf_dir):
+    left = _t(spark, sf_dir, "conversations").select("conv_id", "turn", "text")
+    for b in _whole(spark, sf_dir, _ALL_WORDS):
+        left = apps.keyword_filter(left, SievePlan.compile(b), "text")
+    return left.select("conv_id", "turn")
+
+
+@_query("q_stream_flow_matches_whole")
+def _flow_whole(spark, sf_dir):
+    out = []
+    for b in _whole(spark, sf_dir, _ALL_WORDS):
+        found = flows.find_all_stream(_stream(spark, sf_dir, "conversations"), SievePlan.compile(b), "conv_id", "turn", "text", timeout_ms=None)
+        out.append(flows.run_available(found, f"flow_{uuid.uuid4().hex[:8]}"))
+    return reduce(DataFrame.union, out)
+
+
+def _count_of(catalog, fold=False):
+    def run(spark, sf_dir):
+        docs = _t(spark, sf_dir, "documents").select(F.translate("text", C.UPPER, C.LOWER).alias("text") if fold else "text")
+        return scan.count_hits(docs, SievePlan.compile(C.table(spark, sf_dir, catalog)), "text")
+
+    return run
+
+
+for _k in (1_000, 5_000, 10_000, 15_000, 26_000):
+    _add(f"q_sweep_words_{_k}", _count_of(C.words("spark", _k, 3), fold=True))
+for _mix, _k in C.SIZES.items():
+    _add(f"q_rules_{_mix}_published", _count_of(C.fragments("spark", _k, _mix)))
+
+
+@_query("q_host_classes_100k")
+def _classes_many(spark, sf_dir):
+    hosts = C.table(spark, sf_dir, C.many_hosts("spark", 100_000)).withColumn("app", F.regexp_extract("pat", "([^.]+[.][^.]+)$", 1))
+    return apps.classify_hosts(_t(spark, sf_dir, "pages"), hosts)
+
+
 # ---- baselines ----------------------------------------------------------------------
 
 for _layout in LAYOUTS:

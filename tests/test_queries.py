@@ -123,3 +123,55 @@ def test_injection_share(spark, sf_dir):
     for percent, low, high in ((0, 0, 0), (50, 0.35, 0.65), (100, 1, 1)):
         share = workloads.inject(docs, rules, percent).agg(F.avg(F.col("text").contains("planted").cast("int"))).first()[0]
         assert low <= share <= high
+
+
+def test_whole_catalogs_search_every_word(spark, sf_dir, tmp_path, monkeypatch):
+    for t in ("documents", "benchmark", "pages", "conversations"):
+        spark.read.parquet(f"{sf_dir}/{t}.parquet").limit(12).coalesce(1).write.parquet(str(tmp_path / f"{t}.parquet"))
+    small = str(tmp_path)
+    docs = {r["doc_id"]: r for r in spark.read.parquet(f"{small}/documents.parquet").collect()}
+    numbered = [tuple(r) for r in catalogs.table(spark, small, catalogs.words("spark", None, 3)).collect()]
+    assert sorted(map(tuple, catalogs.numbered_whole(catalogs.table(spark, small, catalogs.word_rows("spark", 3))).collect())) == sorted(numbered)
+    assert len(numbered) > 1000
+    monkeypatch.setattr(Q, "BLOCK", 700)
+    fold = str.maketrans(catalogs.UPPER, catalogs.LOWER)
+
+    def brute(pats, text_of):
+        out = []
+        for d, r in docs.items():
+            raw = text_of(r["text"] or "").encode()
+            for pid, pat in pats:
+                at = raw.find(pat.encode())
+                while at >= 0:
+                    out.append((d, pid, at, len(pat.encode())))
+                    at = raw.find(pat.encode(), at + 1)
+        return sorted(out)
+
+    want = brute(numbered, lambda t: t.translate(fold))
+    assert {pid for _, pid, _, _ in want} == set(range(len(numbered)))
+    for name in ("words", "nocase"):
+        assert sorted(map(tuple, Q.QUERIES[f"q_find_all_{name}_whole"](spark, small).collect())) == want
+    counted = {r["pid"]: (r["docs"], r["hits"]) for r in Q.QUERIES["q_hits_words_whole"](spark, small).collect()}
+    assert sum(h for _, h in counted.values()) == len(want) and len(counted) == len(numbered)
+    mixed = [tuple(r) for r in catalogs.table(spark, small, catalogs.mixed_fixed("spark")).collect()]
+    mixed += [(r["pid"] + 100_000, r["pat"]) for r in catalogs.table(spark, small, catalogs.words("spark", None, 2)).collect()]
+    assert sorted(map(tuple, Q.QUERIES["q_find_all_mixed_whole"](spark, small).collect())) == brute(mixed, lambda t: t)
+    group = {r["pid"]: (r["pat"], r["grp"]) for r in catalogs.table(spark, small, catalogs.grouped_words("spark", None)).collect()}
+    got = sorted(map(tuple, Q.QUERIES["q_group_restricted_whole"](spark, small).collect()))
+    assert got == [x for x in brute([(p, w) for p, (w, _) in group.items()], lambda t: t) if group[x[1]][1] == docs[x[0]]["lang"]]
+    turns = spark.read.parquet(f"{small}/conversations.parquet").collect()
+    clean = sorted((r["conv_id"], r["turn"]) for r in turns if not any(w in (r["text"] or "") for _, w in numbered))
+    assert sorted(map(tuple, Q.QUERIES["q_keyword_filter_whole"](spark, small).collect())) == clean
+
+
+def test_published_sizes_and_sweep(spark, sf_dir):
+    for k in (1_000, 15_000):
+        assert Q.QUERIES[f"q_sweep_words_{k}"](spark, sf_dir).count() == k
+    pats = {r["pid"]: r["pat"] for r in catalogs.table(spark, sf_dir, catalogs.fragments("spark", catalogs.SIZES["rsd"], "rsd")).collect()}
+    texts = [r["text"] for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect() if r["text"]]
+    want = {p: sum(x in t for t in texts) for p, x in pats.items()}
+    assert len(pats) > 300 and {r["pid"]: r["docs"] for r in Q.QUERIES["q_rules_rsd_published"](spark, sf_dir).collect()} == want
+    many = catalogs.table(spark, sf_dir, catalogs.many_hosts("spark", 100_000))
+    assert many.count() == many.select("pid").distinct().count() == 100_000
+    few, all_ = (sorted(map(tuple, Q.QUERIES[n](spark, sf_dir).collect())) for n in ("q_host_classes", "q_host_classes_100k"))
+    assert few == all_
