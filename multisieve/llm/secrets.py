@@ -2,7 +2,8 @@
 
 The narrow pass finds, per document, the spans of three base kinds and further candidate
 spans (prefixed service keys, web tokens, private-key blocks, mixed tokens of high
-entropy). Every candidate's value is hashed, and the hashes are aggregated over the corpus
+entropy). The value of a private key is its base64 body, of all else the span itself.
+Every candidate's value is hashed, and the hashes are aggregated over the corpus
 by distinct repositories and distinct owners. A value that many owners carry is a copied
 example; one that stays with few owners looks live. Base spans always stay; a further
 candidate becomes a span (kind ``live``) only where its value looks live.
@@ -29,9 +30,18 @@ ASSIGN = re.compile(
 )
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{32,}")  # maximal runs of 32 or more
+KEY_HEAD = re.compile(r"-----BEGIN [A-Z0-9 ]*PRIVATE KEY(?: BLOCK)?-----")
+KEY_END = re.compile(r"-----END [A-Z0-9 ]*PRIVATE KEY(?: BLOCK)?-----")
+KEY_BREAK = re.compile(r"\r?\n|\r|(?:\\r)?\\n|<br */?>")  # also escaped line breaks
+KEY_FIELD = re.compile(r"[A-Za-z][A-Za-z0-9-]*:(?: .*)?")
+KEY_WORD = re.compile(r"[A-Za-z0-9+/]+={0,2}|=[A-Za-z0-9+/]{4}")
+_GAP = r"(?:[\s\"'`,;>#*|]|\\[nrt])"
+KEY_OPEN = re.compile(  # a body without an END line: long words, and the short last line
+    rf"(?:{_GAP}*[A-Za-z][A-Za-z0-9-]*:\x20[^\n\\]*)*(?P<body>(?:{_GAP}*[A-Za-z0-9+/]{{16,}}={{0,2}})++"
+    rf"(?:{_GAP}{{1,6}}[A-Za-z0-9+/]+={{0,2}}(?=\x20*(?:\Z|[\n\r\\\"'])))?)"
+)
 KNOWN = re.compile(
-    r"-----BEGIN [A-Z ]*PRIVATE KEY-----"
-    r"|\bgh[pousr]_[A-Za-z0-9]{20,}|\bxox[abprs]-[A-Za-z0-9-]{10,}|\b[sr]k_(?:live|test)_[A-Za-z0-9]{10,}"
+    r"\bgh[pousr]_[A-Za-z0-9]{20,}|\bxox[abprs]-[A-Za-z0-9-]{10,}|\b[sr]k_(?:live|test)_[A-Za-z0-9]{10,}"
     r"|\bAIza[A-Za-z0-9_-]{30,}|\beyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{4,}"
     r"|\bBearer\x20+[A-Za-z0-9._~+/-]{16,}"
 )
@@ -40,7 +50,7 @@ MIN_ENTROPY = 3.5
 
 _LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 _KEYWORDS = (b"password", b"passwd", b"secret", b"token", b"apikey", b"api_key")
-_KNOWN_MARKS = ("-----BEGIN", "gh", "xox", "k_", "AIza", "eyJ", "Bearer")
+_KNOWN_MARKS = ("gh", "xox", "k_", "AIza", "eyJ", "Bearer")
 _ANY_DIGIT = re.compile(r"[A-Za-z+/_-][0-9]|[0-9][A-Za-z+/_-]")
 
 
@@ -62,9 +72,44 @@ def base_spans(text: str) -> list[tuple[str, int, int, str]]:
     return sorted(found, key=lambda x: (x[1], KINDS.index(x[0])))
 
 
+def _closed_body(lines: list[str]) -> str | None:
+    """The base64 text of the lines between two borders, None where they hold anything else."""
+    body = []
+    for line in lines:
+        line = line.strip(" \t\"'`,;>#*|\\")
+        words = line.split()
+        if not body and KEY_FIELD.fullmatch(line):
+            continue
+        if not all(KEY_WORD.fullmatch(w) for w in words) or (len(words) > 1 and max(map(len, words)) < 16):
+            return None
+        body += words
+    return "".join(body)
+
+
+def key_blocks(text: str) -> list[tuple[int, int, str]]:
+    """(start, end, base64 body) of private keys, through the END line or to the end of the body.
+
+    A header without a body stands for itself.
+    """
+    found, at = [], 0
+    while m := KEY_HEAD.search(text, at):
+        border = text.find("-----", m.end())
+        end = KEY_END.match(text, border) if border >= 0 else None
+        body = _closed_body(KEY_BREAK.split(text[m.end() : border])) if end else None
+        stop = end.end() if body else m.end()
+        if not body and (rest := KEY_OPEN.match(text, m.end())):
+            stop, body = rest.end(), "".join(KEY_WORD.findall(re.sub(r"\\[nrt]", "\n", rest["body"])))
+        found.append((m.start(), stop, body or m[0]))
+        at = stop
+    return found
+
+
 def further_spans(text: str, taken: list[tuple[str, int, int, str]]) -> list[tuple[str, int, int, str]]:
-    """Candidates outside the base spans: known key formats, then mixed tokens."""
+    """Candidates: whole private keys, then known key formats and mixed tokens outside the spans so far."""
     found, busy = [], [(s, e) for _, s, e, _ in taken]
+    if "-----BEGIN" in text:
+        found += [("live", *x) for x in key_blocks(text)]
+        busy += [(s, e) for _, s, e, _ in found]
     searches = []
     if any(x in text for x in _KNOWN_MARKS):
         searches.append((KNOWN, False))

@@ -185,6 +185,25 @@ def test_ownership_tells_copied_examples_from_live_keys(spark):
     assert secrets.scan_secrets(table(spark, texts).limit(0)).count() == 0
 
 
+def pem(seed, lines=3, last=9, eol="\n", kind="RSA PRIVATE KEY", fields=""):
+    rnd = random.Random(seed)
+    body = ["".join(rnd.choice("ABCDEFGHabcdefgh0123456789+/") for _ in range(n)) for n in [64] * lines + [last]]
+    return eol.join([f"-----BEGIN {kind}-----{fields}", *body[:-1], body[-1] + "=", f"-----END {kind}-----"])
+
+
+def test_private_keys_are_whole_and_owned_by_their_bodies(spark):
+    shared = pem(99)
+    blocks = [pem(k) for k in range(6)] + [pem(10, lines=0, last=12), pem(11, eol="\\n"), pem(12, eol=" "), pem(13, fields="\nProc-Type: 4,ENCRYPTED\nDEK-Info: AES-128-CBC,0A1B\n")]
+    blocks += ["\n".join(pem(14).split("\n")[:-1]), pem(15, kind="OPENSSH PRIVATE KEY", eol="\r\n")]
+    texts = [f"before é {b}\nafter it" for b in blocks] + [f"like {shared} this" for _ in range(5)]
+    texts += [f"secret: {pem(16)} end", "a line -----BEGIN PRIVATE KEY----- and then -----END PRIVATE KEY----- in prose"]
+    got = {r["doc_id"]: r["text"] for r in secrets.redact(table(spark, texts)).collect()}
+    for k in range(len(blocks)):
+        assert got[k] == "before é [SECRET]\nafter it", k
+    assert [got[len(blocks) + k] for k in range(5)] == texts[len(blocks) : len(blocks) + 5]
+    assert got[len(blocks) + 5] == "[SECRET] end" and got[len(blocks) + 6] == "a line [SECRET] and then -----END PRIVATE KEY----- in prose"
+
+
 def test_redaction_of_overlaps_nulls_and_repeated_ids(spark):
     key = "0123456789abcdef" * 2
     texts = [f"é token = {key}", None, f"{key} and password: hunter2hunter2!", "clean"]
