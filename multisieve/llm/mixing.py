@@ -9,11 +9,15 @@
    expected tokens of each domain meet their targets, with a small pull towards rate 1. A
    step changes a document's rate by its posterior times one number per domain, so a rate
    is a fold of the document's posterior over the few gradient vectors so far; each
-   iteration is one aggregation to one row, and no rate is ever collected.
+   iteration is one aggregation to one row, and no rate is ever collected. Rates have no
+   upper bound unless one is given. What remains of the gap to each target is logged, and
+   handed out on request.
 """
 
 from __future__ import annotations
 
+import logging
+import math
 from collections.abc import Mapping
 
 from pyspark.sql import Column, DataFrame
@@ -26,7 +30,12 @@ SAMPLE = 20_000
 WORDS_AT_FULL_WEIGHT = 30
 PULL = 1e-3
 ITERATIONS = 25
+MOST_ITERATIONS = 100  # where a target is still missed by more than MISSED of itself, and the gap shrinks
+MISSED = 0.01
 TOLERANCE = 1e-6
+LEAST_TOKENS = 1.0  # a domain with less expected tokens in the corpus has no documents to repeat
+
+LOG = logging.getLogger(__name__)
 
 
 def _words(text: Column) -> Column:
@@ -115,15 +124,17 @@ def rate_of(p: Column, history: list[list[float]], low: float, high: float) -> C
 
     def step(rate, g):
         push = sum((p[k] * g[k] for k in range(len(history[0]))), F.lit(PULL) * (rate - 1))
-        return F.greatest(F.lit(float(low)), F.least(F.lit(float(high)), rate - push))
+        raised = F.greatest(F.lit(float(low)), rate - push)
+        return raised if math.isinf(high) else F.least(F.lit(float(high)), raised)
 
     return F.aggregate(steps, start, step)
 
 
-def fit_rates(members: DataFrame, targets: list[float], *, low: float, high: float) -> list[list[float]]:
-    """Gradient vectors whose fold gives the rates; ``members`` has mix__tokens and mix__p.
+def fit_rates(members: DataFrame, targets: list[float], *, low: float, high: float) -> tuple[list[list[float]], list[float]]:
+    """Gradient vectors whose fold gives the rates, and the expected totals they lead to.
 
-    A domain without any expected token cannot be moved and is left out.
+    ``members`` has mix__tokens and mix__p. A domain of less than LEAST_TOKENS expected
+    tokens cannot be moved and is left out.
     """
     width = len(targets)
     p, t = F.col("mix__p"), F.col("mix__tokens")
@@ -133,14 +144,20 @@ def fit_rates(members: DataFrame, targets: list[float], *, low: float, high: flo
         return [float(x or 0.0) for x in row]
 
     plain = totals(F.lit(1.0))
+    moved = [k for k in range(width) if plain[k] >= LEAST_TOKENS]
     history: list[list[float]] = []
-    for _ in range(ITERATIONS):
+    missed: list[float] = []
+    while True:
         now = totals(rate_of(p, history, low, high))
-        g = [(now[k] - targets[k]) / plain[k] if plain[k] > 0 else 0.0 for k in range(width)]
-        if max((abs(now[k] - targets[k]) for k in range(width) if plain[k] > 0), default=0.0) <= TOLERANCE * max(sum(targets), 1.0):
+        if max((abs(now[k] - targets[k]) for k in moved), default=0.0) <= TOLERANCE * max(sum(targets), 1.0):
             break
-        history.append(g)
-    return history
+        missed.append(max(abs(now[k] - targets[k]) / max(targets[k], TOLERANCE * sum(targets)) for k in moved))
+        if len(history) >= ITERATIONS:
+            shrinks = missed[-1] < 0.99 * missed[-4]
+            if missed[-1] <= MISSED or not shrinks or len(history) >= MOST_ITERATIONS:
+                break
+        history.append([(now[k] - targets[k]) / plain[k] if k in moved else 0.0 for k in range(width)])
+    return history, now
 
 
 def copies_of(rate: Column, key: Column) -> Column:
@@ -149,7 +166,7 @@ def copies_of(rate: Column, key: Column) -> Column:
     return (F.floor(rate) + F.when(u < rate - F.floor(rate), 1).otherwise(0)).cast("int")
 
 
-def _prepared(docs: DataFrame, labels: DataFrame, weights: Mapping[str, float], domain: str, low: float, high: float, budget: float | None):
+def _prepared(docs: DataFrame, labels: DataFrame, weights: Mapping[str, float], domain: str, low: float, high: float, budget: float | None, gaps: dict[str, float] | None):
     domains = sorted(weights)
     whole = sum(weights.values())
     share = [weights[d] / whole for d in domains]
@@ -166,23 +183,31 @@ def _prepared(docs: DataFrame, labels: DataFrame, weights: Mapping[str, float],
         budget = tokens
         if low >= 1:  # nothing may shrink: the target totals must cover what every domain has
             budget = max([tokens, *(n / s for n, s in zip(now, share, strict=True) if s > 0)])
-    history = fit_rates(members, [budget * s for s in share], low=low, high=high)
+    targets = [budget * s for s in share]
+    history, reached = fit_rates(members, targets, low=low, high=high)
+    for d, target, expected in zip(domains, targets, reached, strict=True):
+        if gaps is not None:
+            gaps[d] = expected - target
+        level = logging.WARNING if abs(expected - target) > MISSED * max(target, 1.0) else logging.INFO
+        LOG.log(level, "mixing %s: target %.0f tokens, expected %.0f, gap %.0f", d, target, expected, expected - target)
     return domains, table, priors, members, history
 
 
 def mix(
     docs: DataFrame, labels: DataFrame, weights: Mapping[str, float], *,
-    domain: str = "lang", low: float = 0.0, high: float = 20.0, budget: float | None = None,
+    domain: str = "lang", low: float = 0.0, high: float = math.inf, budget: float | None = None, gaps: dict[str, float] | None = None,
 ) -> DataFrame:
     """doc_id, tokens, p_<domain> posteriors, rate and copies of every row of ``docs``.
 
     ``weights`` are the target shares of expected tokens, by domain; labelled rows of other
     domains do not train. ``budget`` is the total of tokens aimed at, by default the
-    corpus's own. Null and empty texts have no tokens, the prior as posterior, and a rate
+    corpus's own. ``gaps`` is filled with expected less targeted tokens, by domain; a gap of
+    more than 1 % is logged as a warning. Rates end at ``high`` only where it is given.
+    Null and empty texts have no tokens, the prior as posterior, and a rate
     like any other. Repeated rows get equal rates. Without labelled rows all domains are
     equally likely. An empty table gives an empty result; other columns are not read.
     """
-    domains, _, _, members, history = _prepared(docs, labels, weights, domain, low, high, budget)
+    domains, _, _, members, history = _prepared(docs, labels, weights, domain, low, high, budget, gaps)
     rate = rate_of(F.col("mix__p"), history, low, high)
     return (
         members.withColumn("rate", rate)
@@ -194,13 +219,13 @@ def mix(
     )
 
 
-def mixed_documents(docs: DataFrame, labels: DataFrame, weights: Mapping[str, float], *, domain: str = "lang", low: float = 1.0, high: float = 20.0) -> DataFrame:
+def mixed_documents(docs: DataFrame, labels: DataFrame, weights: Mapping[str, float], *, domain: str = "lang", low: float = 1.0, high: float = math.inf, gaps: dict[str, float] | None = None) -> DataFrame:
     """The rows of ``docs``, each as often as its rate says, with the columns of ``docs``.
 
     With ``low`` of 1 no document goes; scarce domains are repeated until the target shares
     hold. Rates come from the texts again, in the same narrow pass that writes the rows.
     """
-    _, table, priors, _, history = _prepared(docs, labels, weights, domain, low, high, None)
+    _, table, priors, _, history = _prepared(docs, labels, weights, domain, low, high, None, gaps)
     rows = with_membership(docs, table, priors).withColumn("mix__rate", rate_of(F.col("mix__p"), history, low, high))
     copies = copies_of(F.col("mix__rate"), F.col("doc_id").cast("long"))
     return rows.withColumn("mix__copy", F.explode(F.array_repeat(F.lit(1), copies))).select(*(F.col(f"`{c}`") for c in docs.columns))

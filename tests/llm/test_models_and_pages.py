@@ -190,6 +190,26 @@ def test_mixing_odd_rows_and_native_plan(spark):
     assert not any(x in plan for x in ("Python", "Arrow", "Pandas"))
 
 
+@pytest.mark.parametrize("scarce", [2, 6])
+def test_mixing_meets_targets_of_scarce_domains(spark, scarce):
+    rnd = random.Random(7)
+    rows = [(k, " ".join(rnd.choice("abcdefgh" if k >= scarce else "pqrstuvw") * 3 for _ in range(30)), "en" if k >= scarce else "de") for k in range(1000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    labels = docs.select("doc_id", F.lit(1).alias("quality"))
+    gaps: dict = {}
+    got = mixing.mix(docs, labels, {"en": 0.85, "de": 0.15}, gaps=gaps).collect()
+    total = sum(r["rate"] * r["tokens"] * r["p_de"] for r in got)
+    assert total == pytest.approx(0.15 * 30_000, rel=0.01) and max(r["rate"] for r in got) > 24
+    assert gaps["de"] == pytest.approx(total - 4500, abs=1)
+    gaps = {}
+    out = mixing.mixed_documents(docs, labels, {"en": 0.85, "de": 0.15}, gaps=gaps).groupBy("lang").count().collect()
+    n = {r["lang"]: r["count"] for r in out}
+    assert n["en"] >= 1000 - scarce and n["de"] / (n["de"] + n["en"]) == pytest.approx(0.15, abs=0.01)
+    capped: dict = {}
+    mixing.mix(docs, labels, {"en": 0.85, "de": 0.15}, high=20.0, gaps=capped)
+    assert capped["de"] < -0.1 * 4500
+
+
 def test_quality_keeps_good_and_shrinks_sites(spark):
     docs, labels = labelled_docs(spark)
     got = {r["doc_id"]: r for r in quality.score_quality(docs.withColumn("keep", F.lit(0)), labels).collect()}
