@@ -283,8 +283,8 @@ def _keywords_whole(spark, sf_dir):
 def _flow_whole(spark, sf_dir):
     out = []
     for b in _whole(spark, sf_dir, _ALL_WORDS):
-        found = flows.find_all_stream(_stream(spark, sf_dir, "conversations"), SievePlan.compile(b), "conv_id", "turn", "text", timeout_ms=None)
-        out.append(flows.run_available(found, f"flow_{uuid.uuid4().hex[:8]}"))
+        stream = _stream(spark, sf_dir, "conversations")
+        out.append(flows.find_all_available(stream, SievePlan.compile(b), "conv_id", "turn", "text", f"flow_{uuid.uuid4().hex[:8]}"))
     return reduce(DataFrame.union, out)
 
 
@@ -785,8 +785,8 @@ _FLOWS = "SELECT conv_id AS k, string_agg(text, '' ORDER BY turn) AS t FROM conv
 
 @_query("q_stream_flow_matches", O.find_all(WORDS[1], _FLOWS, "conv_id"))
 def _flow(spark, sf_dir):
-    found = flows.find_all_stream(_stream(spark, sf_dir, "conversations"), SievePlan.compile(_cat(spark, sf_dir, WORDS)), "conv_id", "turn", "text", timeout_ms=None)
-    return flows.run_available(found, f"flow_{uuid.uuid4().hex[:8]}")
+    plan = SievePlan.compile(_cat(spark, sf_dir, WORDS))
+    return flows.find_all_available(_stream(spark, sf_dir, "conversations"), plan, "conv_id", "turn", "text", f"flow_{uuid.uuid4().hex[:8]}")
 
 
 _EVENT_PATTERNS = ["purchase", '"k": 69', '"k": 4', "click"]

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import tempfile
 from collections.abc import Iterator
 
 import numpy as np
@@ -12,24 +13,32 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from multisieve.operators.scan import expand
 
+UNNUMBERED = 1 << 62
 STATE = "tail binary, consumed long, expected long, waiting binary"
 
 
-def flow_step(plan, state: tuple | None, packets: list[tuple[int, bytes]], flush: bool = False):
+def flow_step(plan, state: tuple | None, packets: list[tuple[int, bytes]], flush: bool = False, repeats: bool = False):
     """Advance one flow by its packets: (new state, [(pid, start, len)]).
 
     Packets wait until the sequence number before theirs has come; with ``flush`` the rest
-    is taken as it is. Only matches that end in new bytes are reported, so none twice.
+    is taken as it is, gaps closed up. Of packets that repeat a number the first counts, as
+    of packets sent again; with ``repeats`` all count, one behind the other in the order
+    they came, and one that comes in a later step than its number is taken where it comes.
+    Only matches that end in new bytes are reported, so none twice.
     """
     tail, consumed, expected, waiting = state or (b"", 0, 0, {})
-    waiting = dict(waiting)
-    for seq, body in packets:
-        if seq >= expected:
-            waiting.setdefault(seq, body)
+    waiting = {seq: list(bodies) for seq, bodies in waiting.items()}
     fresh = []
+    for seq, body in packets:
+        if seq < expected:
+            fresh += [body] if repeats else []
+        elif seq not in waiting:
+            waiting[seq] = [body]
+        elif repeats:
+            waiting[seq].append(body)
     while waiting and (expected in waiting or flush):
         seq = expected if expected in waiting else min(waiting)
-        fresh.append(waiting.pop(seq))
+        fresh += waiting.pop(seq)
         expected = seq + 1
     new = b"".join(fresh)
     out = []
@@ -44,25 +53,27 @@ def flow_step(plan, state: tuple | None, packets: list[tuple[int, bytes]], flush
     return (tail, consumed, expected, waiting), out
 
 
-def _pack(waiting: dict[int, bytes]) -> bytes:
-    return b"".join(int(k).to_bytes(8, "big") + len(v).to_bytes(8, "big") + v for k, v in sorted(waiting.items()))
+def _pack(waiting: dict[int, list[bytes]]) -> bytes:
+    return b"".join(int(k).to_bytes(8, "big", signed=True) + len(v).to_bytes(8, "big") + v for k, vs in sorted(waiting.items()) for v in vs)
 
 
-def _unpack(raw: bytes) -> dict[int, bytes]:
-    out, at = {}, 0
+def _unpack(raw: bytes) -> dict[int, list[bytes]]:
+    out: dict[int, list[bytes]] = {}
+    at = 0
     while at < len(raw):
-        seq, n = int.from_bytes(raw[at : at + 8], "big"), int.from_bytes(raw[at + 8 : at + 16], "big")
-        out[seq] = bytes(raw[at + 16 : at + 16 + n])
+        seq, n = int.from_bytes(raw[at : at + 8], "big", signed=True), int.from_bytes(raw[at + 8 : at + 16], "big")
+        out.setdefault(seq, []).append(bytes(raw[at + 16 : at + 16 + n]))
         at += 16 + n
     return out
 
 
-def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, timeout_ms: int | None = 600_000) -> DataFrame:
+def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, timeout_ms: int | None = 600_000, repeats: bool = False) -> DataFrame:
     """flow, pid, start (byte in the flow), len over a stream of packets.
 
     State per flow is the last bytes a match may begin in, and packets that came early; a
     flow that is silent for ``timeout_ms`` gives up its gaps and is forgotten. Without a
-    timeout, as a run over what is there needs it, packets behind a gap wait on.
+    timeout packets behind a gap wait on; ``find_all_available`` takes them at the end.
+    A packet without a number counts as last.
     """
     shared = packets.sparkSession.sparkContext.broadcast(plan)
     schema = f"`{flow}` {packets.schema[flow].dataType.simpleString()}, pid long, start long, len int"
@@ -77,7 +88,7 @@ def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, ti
         got = []
         for frame in frames:
             got += [(int(s), t.encode() if isinstance(t, str) else bytes(t or b"")) for s, t in zip(frame["flow_seq"], frame["flow_text"], strict=True)]
-        new, found = flow_step(shared.value, old, sorted(got, key=lambda x: x[0]), flush=state.hasTimedOut)
+        new, found = flow_step(shared.value, old, sorted(got, key=lambda x: x[0]), flush=state.hasTimedOut, repeats=repeats)
         if state.hasTimedOut:
             state.remove()
         else:
@@ -88,7 +99,7 @@ def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, ti
             yield pd.DataFrame([(key[0], *m) for m in found], columns=[flow, "pid", "start", "len"])
 
     return (
-        packets.select(F.col(flow), F.col(seq).cast("long").alias("flow_seq"), F.col(text).alias("flow_text"))
+        packets.select(F.col(flow), F.coalesce(F.col(seq).cast("long"), F.lit(UNNUMBERED)).alias("flow_seq"), F.col(text).alias("flow_text"))
         .groupBy(flow)
         .applyInPandasWithState(step, schema, STATE, "append", limit)
     )
@@ -101,10 +112,39 @@ def alerts(matches: DataFrame, time: str, by: list[str], *, window: str | None =
     return counted.groupBy(frame.alias("w"), *by).agg(F.count(F.lit(1)).alias("alerts")).select(F.col("w.start").alias("w_start"), F.col("w.end").alias("w_end"), *by, "alerts")
 
 
-def run_available(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
+def find_all_available(packets: DataFrame, plan, flow: str, seq: str, text: str, name: str) -> DataFrame:
+    """find_all_stream over what is there, all of it: no gap holds packets back, none is dropped.
+
+    When the input ends, the state that is left is read once more and its packets are taken
+    in order. Packets that repeat a number are one behind the other.
+    """
+    spark: SparkSession = packets.sparkSession
+    found = find_all_stream(packets, plan, flow, seq, text, timeout_ms=None, repeats=True)
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    path = f"{(base or 'file://' + tempfile.mkdtemp(prefix='multisieve-')).rstrip('/')}/{name}"
+    now = run_available(found, name, checkpoint=path)
+    state = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}/state/0")
+    if not state.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(state):
+        return now
+    left = spark.read.format("statestore").load(path)
+    left = left.select(F.col("key").getField(left.schema["key"].dataType.names[0]).alias(flow), "value.groupState.*").filter(F.octet_length("waiting") > 0)
+    shared = spark.sparkContext.broadcast(plan)
+
+    def flush(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            for k, tail, consumed, expected, waiting in zip(frame[flow], frame["tail"], frame["consumed"], frame["expected"], frame["waiting"], strict=True):
+                _, rest = flow_step(shared.value, (bytes(tail), int(consumed), int(expected), _unpack(bytes(waiting))), [], flush=True)
+                if rest:
+                    yield pd.DataFrame([(k, *m) for m in rest], columns=[flow, "pid", "start", "len"])
+
+    return now.union(left.mapInPandas(flush, found.schema))
+
+
+def run_available(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
     """Run a stream over what is there and return the sink as a table."""
     spark: SparkSession = stream.sparkSession
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
+    query = (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
     query.awaitTermination()
     return spark.table(name)
 

@@ -10,6 +10,7 @@ from multisieve import queries as Q
 from multisieve.operators import apps, measure, relational, scan
 from multisieve.plans.sieve import SieveConfig, SievePlan
 from multisieve.sources import catalogs, workloads
+from multisieve.streaming import flows
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations"
 CHECKED = [
@@ -175,3 +176,26 @@ def test_published_sizes_and_sweep(spark, sf_dir):
     assert many.count() == many.select("pid").distinct().count() == 100_000
     few, all_ = (sorted(map(tuple, Q.QUERIES[n](spark, sf_dir).collect())) for n in ("q_host_classes", "q_host_classes_100k"))
     assert few == all_
+
+
+@pytest.mark.parametrize("files", [1, 3])
+def test_flows_with_gaps_and_repeated_turns_are_matched_whole(spark, tmp_path, files):
+    turns = [(1, 0, "ab"), (1, 1, "cab"), (2, 1, "abc"), (2, 2, "ab"), (3, 0, "a"), (3, 2, "b"), (3, 5, "cc"), (4, 0, "xa"), (4, 0, "ba"), (4, 1, "b"), (5, None, "c"), (5, 0, "ab"), (6, 3, None)]
+    schema = "conv_id long, turn long, text string"
+    for k in range(files):
+        part = [t for t in turns if t[0] % files == k] if files > 1 else turns
+        spark.createDataFrame(part, schema).coalesce(1).write.parquet(str(tmp_path / f"in/{k}"))
+    plan = SievePlan.compile(["abc", "ab", "ba", "cc"])
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in/*"))
+    got = sorted(map(tuple, flows.find_all_available(stream, plan, "conv_id", "turn", "text", f"gaps_{files}").collect()))
+    want = []
+    for conv in {t[0] for t in turns}:
+        text = "".join(x[2] or "" for x in sorted((t for t in turns if t[0] == conv), key=lambda t: (t[1] is None, t[1])))
+        want += [(conv, p, at, len(w)) for p, w in enumerate(["abc", "ab", "ba", "cc"]) for at in range(len(text)) if text.startswith(w, at)]
+    assert got == sorted(want)
+
+
+def test_flow_run_over_nothing(spark, tmp_path):
+    (tmp_path / "in").mkdir()
+    stream = spark.readStream.schema("conv_id long, turn long, text string").parquet(str(tmp_path / "in"))
+    assert flows.find_all_available(stream, SievePlan.compile(["a"]), "conv_id", "turn", "text", "nothing").count() == 0
