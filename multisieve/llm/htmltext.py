@@ -1,8 +1,9 @@
 """Main text of web pages by composite text density.
 
 A page is read into a light tree. Boilerplate parts (navigation, headers, footers, asides,
-forms, scripts, styles, adverts, notices, reader comments) are cut by tag, role and class
-before anything is measured. Every remaining node gets its link-adjusted density of
+forms, scripts, styles, adverts, notices, reader comments) are cut by tag and role before
+anything is measured; class words only mark candidates, which are kept where they hold the
+page's content, and all are kept where nothing else is left. Every remaining node gets its link-adjusted density of
 characters per tag; a node's sum adds its children's densities. The node of the largest sum
 is the core; the smallest density on the way from it up to the body is the threshold, and
 every other subtree that reaches it contributes its own node of the largest sum. A core
@@ -39,6 +40,8 @@ CUT_WORDS = set(
     " newsletter subscribe subscription signup login share sharing social related recommended recommendations widget widgets"
     " pagination pager skip".split()
 )
+# Words beside cut words that leave a class name what it is.
+PLAIN_WORDS = set("area body box block container content inner item items list section slot wrap wrapper".split())
 HEADINGS = {"h1", "h2", "h3", "h4", "h5", "h6", "hgroup"}
 # A start tag on the left closes open tags on the right, up to the boundary tags.
 CLOSES = {
@@ -63,31 +66,33 @@ _SPLIT = re.compile(r"[^A-Za-z]+|(?<=[a-z])(?=[A-Z])")
 
 
 class Node:
-    __slots__ = ("tag", "parent", "parts", "cut", "chars", "tags", "link_chars", "link_tags", "density", "total")
+    __slots__ = ("tag", "parent", "parts", "cut", "chars", "tags", "link_chars", "link_tags", "density", "total", "marked")
 
-    def __init__(self, tag: str, parent: Node | None, cut: bool):
-        self.tag, self.parent, self.cut = tag, parent, cut
+    def __init__(self, tag: str, parent: Node | None, cut: bool, marked: int = 0):
+        self.tag, self.parent, self.cut, self.marked = tag, parent, cut, marked
         self.parts: list[Node | str] = []
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
 
 
-def _is_cut(tag: str, attributes: str, inside_article: bool) -> bool:
-    if tag in CUT_TAGS:
-        return True
-    if tag == "header" and not inside_article:
-        return True
+def _judge(tag: str, attributes: str, inside_article: bool) -> tuple[bool, int]:
+    """Whether tag or role cut the element, and how its class words mark it: 0 not, 1 in part, 2 by a whole name."""
+    if tag in CUT_TAGS or (tag == "header" and not inside_article):
+        return True, 0
     if not attributes or tag in ("html", "body", "main"):
-        return False
+        return False, 0
+    marked = 0
     for m in _ATTRIBUTE.finditer(attributes):
         name, value = m[1].lower(), html.unescape(m[2] or m[3] or m[4] or "")
         if name == "role" and value.strip().lower() in CUT_ROLES:
-            return True
+            return True, 0
         if name in ("class", "id") and tag not in HEADINGS:
-            words = {w.lower() for w in _SPLIT.split(value)}
-            if words & CUT_WORDS or (tag != "article" and "header" in words and not inside_article):
-                return True
-    return False
+            for token in value.split():
+                words = {w.lower() for w in _SPLIT.split(token)} - {""}
+                hit = words & CUT_WORDS or (words & {"header"} if tag != "article" and not inside_article else set())
+                if hit:
+                    marked = max(marked, 1 if words - CUT_WORDS - PLAIN_WORDS - {"header"} else 2)
+    return False, marked
 
 
 def parse(page: str) -> Node:
@@ -135,7 +140,7 @@ def parse(page: str) -> Node:
             names, boundary = CLOSES[tag]
             while node := find_open(names, boundary):
                 pop_to(node)
-        node = Node(tag, at, _is_cut(tag, m[3], articles > 0))
+        node = Node(tag, at, *_judge(tag, m[3], articles > 0))
         at.parts.append(node)
         if tag in VOID or (m[3].endswith("/") and tag in ("svg", "path")):
             continue
@@ -161,6 +166,50 @@ def _walk(root: Node):
     return reversed(order)
 
 
+def settle(root: Node) -> bool:
+    """Cut the marked elements that do not hold the content; whether any was cut.
+
+    Content is an unmarked article or main element, a marked article that stands in no
+    other marked element or article, or more than half of the page's text outside links
+    where no such element is elsewhere. In an article a section with a heading stays where
+    only a part of its name is a cut word and less than half of it is links.
+    """
+    plain: dict[int, int] = {}
+    linked: dict[int, int] = {}
+    holds: dict[int, int] = {}
+    order = list(_walk(root))
+    if not any(x.marked for x in order):
+        return False
+    sheltered: dict[int, tuple[bool, bool]] = {id(root): (False, False)}  # in a marked element, in an article
+    for node in reversed(order):
+        up_marked, up_article = sheltered[id(node)]
+        if node.tag == "article" and node.marked and not up_marked and not up_article:
+            node.marked = 0
+        state = (up_marked or node.marked > 0, up_article or node.tag in ("article", "main"))
+        for x in node.parts:
+            if isinstance(x, Node) and not x.cut:
+                sheltered[id(x)] = state
+    for node in order:
+        own = sum(len("".join(x.split())) for x in node.parts if isinstance(x, str))
+        kids = [x for x in node.parts if isinstance(x, Node) and not x.cut]
+        plain[id(node)] = 0 if node.tag == "a" else own + sum(plain[id(x)] for x in kids)
+        linked[id(node)] = sum(linked[id(x)] + (plain[id(x)] if node.tag == "a" else 0) for x in kids) + (own if node.tag == "a" else 0)
+        holds[id(node)] = (node.tag in ("article", "main") and not node.marked) + sum(holds[id(x)] for x in kids)
+    some = False
+    stack = [root]
+    while stack:
+        node = stack.pop()
+        if node.marked:
+            n = plain[id(node)]
+            most = 2 * n > plain[id(root)] and holds[id(root)] == holds[id(node)]
+            headed = node.tag == "section" and node.marked == 1 and any(isinstance(x, Node) and x.tag in HEADINGS for x in node.parts)
+            if not (holds[id(node)] or most or (headed and sheltered[id(node)][1] and n > linked[id(node)])):
+                node.cut = some = True
+                continue
+        stack.extend(x for x in node.parts if isinstance(x, Node) and not x.cut)
+    return some
+
+
 def measure(root: Node) -> None:
     """Characters, tags, link characters and link tags of every subtree, then densities."""
     order = list(_walk(root))
@@ -276,7 +325,14 @@ def blocks(nodes: list[Node]) -> list[str]:
 
 def main_text(page: str | None) -> str:
     """The article's text, one line a block; empty for null, empty or text-free pages."""
-    return "\n".join(blocks(select(parse(page)))) if page else ""
+    if not page:
+        return ""
+    root = parse(page)
+    some = settle(root)
+    lines = blocks(select(root))
+    if not lines and some:
+        lines = blocks(select(parse(page)))
+    return "\n".join(lines)
 
 
 def extract_text(pages: DataFrame) -> DataFrame:

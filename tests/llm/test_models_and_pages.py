@@ -109,6 +109,23 @@ def test_main_text(page, want):
     assert htmltext.main_text(page) == want
 
 
+SHORT = "<p>A short note.</p>"
+
+
+@pytest.mark.parametrize(
+    ("page", "want"),
+    [
+        (f"<body><nav>n</nav><div class='content with-sidebar'><p>{ARTICLE}</p><div class='sidebar'>{SHORT}</div></div></body>", ARTICLE.strip()),
+        (f"<body><article class='post comments-open'><p>{ARTICLE}</p><section id='related-work'><h2>Related work</h2><p>Others did it.</p></section></article></body>", f"{ARTICLE.strip()}\nRelated work\nOthers did it."),
+        (f"<body><div class='widget'><article><p>{ARTICLE}</p></article></div><div class='comments'><article class='comment'><p>{ARTICLE * 9}</p></article></div></body>", ARTICLE.strip()),
+        (f"<body><div class='promo'><p>{ARTICLE}</p></div><div class='banner'><p>{ARTICLE}</p></div></body>", f"{ARTICLE.strip()}\n{ARTICLE.strip()}"),
+        (f"<body><article><p>{ARTICLE}</p><section class='related-posts'><h2>More</h2><a href='/'>One</a> <a href='/'>Two more</a></section></article></body>", ARTICLE.strip()),
+    ],
+)
+def test_class_words_do_not_cut_the_content(page, want):
+    assert htmltext.main_text(page) == want
+
+
 def test_pages_table(spark):
     df = spark.createDataFrame([(1, "u", None), (2, None, "<p>é  x</p>"), (2, None, "<p>é  x</p>")], "page_id long, url string, html string").withColumn("text", F.lit(0))
     got = sorted(map(str, map(tuple, htmltext.extract_text(df).collect())))
