@@ -89,6 +89,15 @@ def test_recall_on_the_given_vectors(spark, sf_dir):
     assert np.mean([len(got[q] & set(v)) / len(v) for q, v in want.items()]) >= 0.9
 
 
+def test_recall_with_deeper_trees(spark):
+    df = load(spark, "/root/testdata/sf0.1", "embeddings")
+    got: dict = {}
+    for r in ann.nearest(df, is_query=F.pmod("id", F.lit(20)) == 0).collect():
+        got.setdefault(r["query_id"], set()).add(r["vec_id"])
+    want = brute_nearest([(r["vec_id"], r["embedding"]) for r in df.collect()], 20)
+    assert len(want) == 100 and np.mean([len(got[q] & set(v)) / len(v) for q, v in want.items()]) >= 0.9
+
+
 ARTICLE = "A sentence of real text that goes on about its subject for a while, as articles do. " * 3
 
 
