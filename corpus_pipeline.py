@@ -22,15 +22,15 @@ def without_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def without_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row of each group of near duplicates: that of the smallest doc_id.
+    """One row of each group of near duplicates: of the smallest doc_id, and of one of its texts.
 
     Texts without words are in no group and all stay. Of rows that repeat a doc_id and a
     text one stays.
     """
-    groups = minhash.near_duplicates(docs)
-    kept = groups.filter("kept").select(F.col("doc_id").alias("kept_id")).distinct()
-    rows = docs.join(kept, F.col("doc_id").cast("long").eqNullSafe(F.col("kept_id")), "left_semi")
-    return rows.withColumn("text_key", F.xxhash64("text")).dropDuplicates(["doc_id", "text_key"]).select(*docs.columns)
+    kept = minhash.representatives(docs).select(F.col("doc_id").alias("kept_id"), F.col("text_key").alias("kept_key"))
+    same = F.col("doc_id").cast("long").eqNullSafe(F.col("kept_id")) & (F.col("near__key") == F.col("kept_key"))
+    rows = docs.withColumn("near__key", F.xxhash64("text")).join(kept, same, "left_semi")
+    return rows.dropDuplicates(["doc_id", "near__key"]).select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def without_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

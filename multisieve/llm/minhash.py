@@ -67,8 +67,11 @@ def _texts(column: pa.Array) -> Iterator[bytes]:
         yield x.as_py() or b""
 
 
-def sign(docs: DataFrame, width: int) -> DataFrame:
-    """doc_id, n_shingles, digest and band keys of each row; digest is null without words."""
+def sign(docs: DataFrame, width: int, keyed: bool = False) -> DataFrame:
+    """doc_id, n_shingles, digest and band keys of each row; digest is null without words.
+
+    With ``keyed`` also text_key, a hash of the text itself.
+    """
     a, b = _hash_family(PERMUTATIONS)
 
     def run(batches):
@@ -80,11 +83,13 @@ def sign(docs: DataFrame, width: int) -> DataFrame:
                 digests.append(hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None)
                 bands.append(band_keys(min_max_signature(s, a, b), BAND_ROWS) if len(s) else None)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(bands, pa.list_(pa.int64()))],
-                ["doc_id", "n_shingles", "digest", "bands"],
+                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(bands, pa.list_(pa.int64())), *batch.columns[2:]],
+                ["doc_id", "n_shingles", "digest", "bands", *keys],
             )
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, SIGNED)
+    keys = ["text_key"] if keyed else []
+    key = [F.xxhash64("text").alias("text_key")] if keyed else []
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *key).mapInArrow(run, SIGNED + "".join(f", {k} long" for k in keys))
 
 
 def _full_sets(docs: DataFrame, width: int) -> DataFrame:
@@ -276,9 +281,28 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80) -> Da
     smallest. Rows that repeat a doc_id are told apart by their texts. Other columns of
     ``docs`` are not read. An empty table gives an empty result.
     """
+    grouped = _grouped(docs, width, percent, keyed=False)
+    smallest = grouped.groupBy("component").agg(F.min("doc_id").alias("component_id"))
+    return grouped.join(smallest, "component").select(
+        "doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept")
+    )
+
+
+def representatives(docs: DataFrame, *, width: int = 5, percent: int = 80) -> DataFrame:
+    """doc_id and text_key (xxhash64 of the text) of one text of each group of near_duplicates.
+
+    It is that of the smallest doc_id, and of several texts with that id the one with the
+    smallest key; a null doc_id comes last.
+    """
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", "text_key")).alias("first")
+    return _grouped(docs, width, percent, keyed=True).groupBy("component").agg(first).select("first.doc_id", "first.text_key")
+
+
+def _grouped(docs: DataFrame, width: int, percent: int, keyed: bool) -> DataFrame:
+    """Each row of ``docs`` with its component."""
     spark = docs.sparkSession
     scratch = Scratch(spark)
-    signed = scratch.stash(sign(docs, width).withColumn("row", F.monotonically_increasing_id()))
+    signed = scratch.stash(sign(docs, width, keyed).withColumn("row", F.monotonically_increasing_id()))
     classes = scratch.stash(
         signed.filter("digest is not null").groupBy("digest").agg(F.min("row").alias("cls"))
     )
@@ -328,12 +352,8 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80) -> Da
     scratch.drop(sets, buckets)
 
     placed = signed.join(classes, "digest", "left").select(
-        "doc_id", "n_shingles", F.coalesce("cls", "row").alias("cls")
+        "doc_id", "n_shingles", F.coalesce("cls", "row").alias("cls"), *(["text_key"] if keyed else [])
     )
-    grouped = placed.join(components.withColumnRenamed("node", "cls"), "cls", "left").withColumn(
+    return placed.join(components.withColumnRenamed("node", "cls"), "cls", "left").withColumn(
         "component", F.coalesce("component", "cls")
     )
-    smallest = grouped.groupBy("component").agg(F.min("doc_id").alias("component_id"))
-    return grouped.join(smallest, "component").select(
-        "doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept")
-    )

@@ -246,6 +246,22 @@ def test_quality_keeps_good_and_shrinks_sites(spark):
     assert quality.score_quality(docs, labels.limit(0)).count() == 404
 
 
+def test_dedup_stage_keeps_one_row_of_each_group(spark):
+    def words(tag, *edits):
+        w = [f"{tag}{k}" for k in range(120)]
+        for e in edits:
+            w[e] = "new"
+        return " ".join(w)
+
+    rows = [(7, words("a")), (7, words("a", 3)), (7, words("a", 3)), (9, words("a", 5)), (3, words("b")), (7, words("b", 4)), (None, words("c")), (None, words("c", 8)), (4, ""), (4, ""), (5, ""), (8, words("d"))]
+    docs = spark.createDataFrame([(*r, k) for k, r in enumerate(rows)], "doc_id long, text string, text_key int")
+    out = corpus_pipeline.without_near_duplicates(spark, docs, "")
+    assert out.columns == docs.columns
+    got = sorted((str(r["doc_id"]), r["text"][:1]) for r in out.collect())
+    assert got == sorted([("7", "a"), ("3", "b"), ("None", "c"), ("4", ""), ("5", ""), ("8", "d")])
+    assert corpus_pipeline.without_near_duplicates(spark, docs.limit(0), "").count() == 0
+
+
 def test_pipeline_stages(spark, sf_dir):
     scratch = Scratch(spark)
     docs = load(spark, sf_dir, "documents")
