@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -121,7 +122,7 @@ def find_all_available(packets: DataFrame, plan, flow: str, seq: str, text: str,
     spark: SparkSession = packets.sparkSession
     found = find_all_stream(packets, plan, flow, seq, text, timeout_ms=None, repeats=True)
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    path = f"{(base or 'file://' + tempfile.mkdtemp(prefix='multisieve-')).rstrip('/')}/{name}"
+    path = f"{(base or 'file://' + tempfile.mkdtemp(prefix='multisieve-')).rstrip('/')}/{name}-{uuid.uuid4().hex}"
     now = run_available(found, name, checkpoint=path)
     state = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}/state/0")
     if not state.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(state):
