@@ -2,17 +2,18 @@
 
 Texts are tokenized once, in a narrow pass that keeps only piece lengths, checksums and
 each piece's running number among those of its length and task. The histogram of lengths
-(at most ``capacity`` rows) goes to the driver. There a covering linear program over
-configurations, multisets of lengths that fit one sequence, is solved by multiplicative
-weights: a knapsack dynamic program prices the best configuration under the current
-weights, its lengths lose weight in proportion to what it covers, and the sum of all steps,
-scaled to the supply, is the fractional solution. It is rounded down; what is left over
-goes best-fit into the open space and into new sequences, by counts, not item by item. The
-plan is a table of rank ranges a length; pieces find their place by their rank.
+(at most ``capacity`` rows) goes to the driver, where ``configurations.plan`` solves and
+rounds the configuration program. The plan is a table of rank ranges a length; pieces find
+their place by their rank.
+
+What is broadcast depends on the histogram's lengths, not on the rows: a round of the
+program adds a configuration or two for each length at most, every length of crumbs opens
+up to three more groups, and a sequence holds 63 different lengths at most.
 """
 
 from __future__ import annotations
 
+import logging
 import zlib
 from collections import defaultdict
 
@@ -23,12 +24,12 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from multisieve.llm.common import Scratch
+from multisieve.llm.configurations import plan
 from multisieve.llm.tokens import EOS, Encoder
 
+log = logging.getLogger(__name__)
+
 CAPACITY = 2048
-ROUNDS = 500
-STEP = 0.15
-SHARPNESS = 20.0
 PIECES = "part int, nth long, doc_id long, piece int, start long, length long, ids_crc32 long"
 
 _ENCODERS: dict[str, Encoder] = {}
@@ -46,103 +47,6 @@ def cut(total: int, capacity: int) -> list[tuple[int, int]]:
     return [(0, first), *((s, capacity) for s in range(first, total, capacity))]
 
 
-def price(values: np.ndarray, lengths: np.ndarray, capacity: int) -> dict[int, int]:
-    """Configuration of the largest total value that fits (unbounded knapsack over capacity)."""
-    best, taken = np.zeros(capacity + 1), np.full(capacity + 1, -1)
-    for room in range(1, capacity + 1):
-        fits = int(np.searchsorted(lengths, room, side="right"))
-        best[room] = best[room - 1]
-        if fits:
-            gains = values[:fits] + best[room - lengths[:fits]]
-            k = int(np.argmax(gains))
-            if gains[k] > best[room] + 1e-12:
-                best[room], taken[room] = gains[k], k
-    found: dict[int, int] = defaultdict(int)
-    room = capacity
-    while room > 0:
-        if taken[room] < 0:
-            room -= 1
-        else:
-            found[int(taken[room])] += 1
-            room -= int(lengths[taken[room]])
-    return dict(found)
-
-
-def fractional(lengths: np.ndarray, counts: np.ndarray, capacity: int, rounds: int = ROUNDS) -> dict[tuple, float]:
-    """Configuration -> amount, by multiplicative weights; no length gets more than its supply."""
-    covered = np.zeros(len(lengths))
-    amounts: dict[tuple, float] = defaultdict(float)
-    for _ in range(rounds if len(lengths) else 0):
-        lead = covered - np.average(covered, weights=lengths * counts)
-        values = lengths / capacity * np.exp(-np.clip(SHARPNESS * lead, -20, 20))
-        config = price(values, lengths, capacity)
-        config = {k: min(c, int(counts[k])) for k, c in config.items()}
-        most = min(counts[k] / c for k, c in config.items())
-        amounts[tuple(sorted(config.items()))] += STEP * most
-        for k, c in config.items():
-            covered[k] += STEP * most * c / counts[k]
-    scale = covered.max() if len(lengths) else 1.0  # no length is over-covered
-    return {config: x / scale for config, x in amounts.items()} if scale > 0 else {}
-
-
-class Bins:
-    """Groups of equal sequences, found by their free room."""
-
-    def __init__(self, capacity: int):
-        self.capacity = capacity
-        self.by_room: list[list[tuple[tuple, int]]] = [[] for _ in range(capacity + 1)]
-
-    def add(self, content: tuple, room: int, times: int) -> None:
-        if times:
-            self.by_room[room].append((content, times))
-
-    def best_fit(self, length: int, count: int) -> None:
-        """Put ``count`` pieces of one length into the tightest rooms, then into new sequences."""
-        room = length
-        while count and room <= self.capacity:
-            while count and self.by_room[room]:
-                content, times = self.by_room[room].pop()
-                count = self._fill(content, room, times, length, count)
-            room += 1
-        if count:
-            each = self.capacity // length
-            self._fill((), self.capacity, -(-count // each), length, count)
-
-    def _fill(self, content: tuple, room: int, times: int, length: int, count: int) -> int:
-        each = room // length
-        full = min(times, count // each)
-        self.add((*content, (length, each)), room - each * length, full)
-        count, times = count - full * each, times - full
-        if count and times and count < each:
-            self.add((*content, (length, count)), room - count * length, 1)
-            count, times = 0, times - 1
-        self.add(content, room, times)
-        return count
-
-    def groups(self) -> list[tuple[tuple, int]]:
-        return [g for room in self.by_room for g in room]
-
-
-def plan(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tuple, int]]:
-    """(content, times): contents are ((length, count), ...), together exactly the histogram."""
-    left = dict(histogram)
-    bins = Bins(capacity)
-    bins.add(((capacity, 1),), 0, left.pop(capacity, 0))
-    lengths = np.array(sorted(left), dtype=np.int64)
-    counts = np.array([left[int(x)] for x in lengths], dtype=float)
-    solved = fractional(lengths, counts, capacity)
-    for config, amount in sorted(solved.items(), key=lambda x: (-x[1], x[0])):
-        content = tuple((int(lengths[k]), c) for k, c in sorted(config, reverse=True))
-        times = min([int(amount + 1e-9), *(left[size] // c for size, c in content)])
-        if times > 0:
-            for size, c in content:
-                left[size] -= c * times
-            bins.add(content, capacity - sum(size * c for size, c in content), times)
-    for size in sorted(left, reverse=True):
-        bins.best_fit(size, left[size])
-    return bins.groups()
-
-
 def segments(groups: list[tuple[tuple, int]], capacity: int) -> dict[str, np.ndarray]:
     """Rank ranges by length: where the pieces of each length go."""
     rows, base, used = [], 0, defaultdict(int)
@@ -191,7 +95,12 @@ def pack(docs: DataFrame, tokenizer_path: str, *, capacity: int = CAPACITY) -> D
     pieces = scratch.stash(tokenize(docs, tokenizer_path, capacity))
     held = scratch.stash(pieces.groupBy("part", "length").agg(F.count(F.lit(1)).alias("n")))
     histogram = {int(r["length"]): int(r["n"]) for r in held.groupBy("length").agg(F.sum("n").alias("n")).collect()}
-    table = docs.sparkSession.sparkContext.broadcast(segments(plan(histogram, capacity), capacity))
+    solved = plan(histogram, capacity)
+    log.info(
+        "%d sequences, bound %.1f, program %.1f, %.3f of the tokens in %d configurations",
+        solved.sequences, solved.dual_bound, solved.program_value, solved.configured, solved.configurations,
+    )
+    table = docs.sparkSession.sparkContext.broadcast(segments(solved.groups, capacity))
     before = Window.partitionBy("length").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     firsts = held.withColumn("first", F.coalesce(F.sum("n").over(before), F.lit(0))).select("part", "length", "first")
 

@@ -1,16 +1,18 @@
 """Near duplicates, fingerprints, secrets and packing against brute force, with odd rows."""
 
 import hashlib
+import itertools
 import random
 import re
 import zlib
 
 import numpy as np
 from multisieve import _tokenizer_assets
+import pyarrow.parquet as pq
 import pytest
 from pyspark.sql import functions as F
 
-from multisieve.llm import fingerprints, minhash, packing, secrets
+from multisieve.llm import configurations, fingerprints, minhash, packing, secrets
 from multisieve.llm.shingles import shingle_set
 from multisieve.llm.tokens import Encoder
 
@@ -252,29 +254,61 @@ def test_packing_round_trip(spark):
     assert packing.pack(table(spark, texts).limit(0), PATH).count() == 0
 
 
+def best_fit_decreasing(histogram, capacity):
+    plain = configurations.Bins(capacity)
+    for s in sorted(histogram, reverse=True):
+        plain.best_fit(s, histogram[s])
+    return sum(t for _, t in plain.groups())
+
+
+def held_by(plan, capacity):
+    held: dict[int, int] = {}
+    for content, times in plan.groups:
+        assert times > 0 and sum(s * c for s, c in content) <= capacity
+        for s, c in content:
+            held[s] = held.get(s, 0) + c * times
+    return held
+
+
 @pytest.mark.parametrize("seed", range(4))
 def test_plan_holds_the_histogram_and_is_tight(seed):
     rnd = random.Random(seed)
     histogram = {rnd.randint(1, 100): rnd.choice([1, 3, 500]) for _ in range(40)}
-    groups = packing.plan(histogram, 100)
-    held: dict[int, int] = {}
-    for content, times in groups:
-        assert times > 0 and sum(s * c for s, c in content) <= 100
-        for s, c in content:
-            held[s] = held.get(s, 0) + c * times
-    assert held == histogram
-    plain = packing.Bins(100)
-    for s in sorted(histogram, reverse=True):
-        plain.best_fit(s, histogram[s])
-    used = sum(t for _, t in groups)
-    assert used <= sum(t for _, t in plain.groups()) * 1.01 + 1
-    assert used >= -(-sum(s * n for s, n in histogram.items()) // 100)
+    plan = configurations.plan(histogram, 100)
+    assert held_by(plan, 100) == histogram
+    assert plan.sequences <= best_fit_decreasing(histogram, 100) * 1.01 + 1
+    assert plan.sequences >= plan.dual_bound - 1e-6 >= sum(s * n for s, n in histogram.items()) / 100 - 1e-3
+    assert plan.configured >= 0.9
+
+
+@pytest.mark.parametrize("times", [1, 50])
+def test_rounded_configurations_hold_the_documents(times):
+    encoder = Encoder(PATH)
+    histogram: dict[int, int] = {}
+    for text in pq.read_table("/root/testdata/sf0.01/documents.parquet")["text"].to_pylist():
+        for _, length in packing.cut(len(encoder.encode(text or "")) // 4 + 1, packing.CAPACITY):
+            histogram[length] = histogram.get(length, 0) + times
+    plan = configurations.plan(histogram, packing.CAPACITY)
+    assert held_by(plan, packing.CAPACITY) == histogram
+    assert plan.configured >= 0.9
+    assert plan.sequences <= best_fit_decreasing(histogram, packing.CAPACITY)
+    assert plan.program_value <= 1.01 * plan.dual_bound
+
+
+@pytest.mark.parametrize("histogram, want", [({}, 0), ({5: 0}, 0), ({1: 250}, 3), ({60: 7}, 7), ({100: 4}, 4), ({70: 5, 30: 5}, 5)])
+def test_plan_of_plain_histograms(histogram, want):
+    assert configurations.plan(histogram, 100).sequences == want
 
 
 def test_knapsack_pricing():
+    rng = np.random.default_rng(5)
     lengths = np.array([3, 5, 7])
-    values = np.array([0.31, 0.5, 0.9])
-    assert packing.price(values, lengths, 13) == {0: 2, 2: 1}
+    for values in (np.array([0.31, 0.5, 0.9]), rng.random(3), rng.random(3)):
+        best = configurations.knapsack(values, lengths, 13)
+        for room in range(14):
+            fits = (c for c in itertools.product(range(5), repeat=3) if np.dot(c, lengths) <= room)
+            assert best[room] == pytest.approx(max(np.dot(c, values) for c in fits))
+    assert configurations.complete(2, configurations.knapsack(np.array([0.31, 0.5, 0.9]), lengths, 13), np.array([0.31, 0.5, 0.9]), lengths, np.array([9, 9, 9]), 0.0, rng) == {2: 1, 0: 2}
 
 
 def test_extra_columns_do_not_clash(spark):
