@@ -1,13 +1,17 @@
 """Main text of web pages by composite text density.
 
-A page is read into a light tree. Boilerplate parts (navigation, headers, footers, asides,
-forms, scripts, styles, adverts, notices, reader comments) are cut by tag and role before
-anything is measured; class words only mark candidates, which are kept where they hold the
-page's content, and all are kept where nothing else is left. Every remaining node gets its link-adjusted density of
-characters per tag; a node's sum adds its children's densities. The node of the largest sum
-is the core; the smallest density on the way from it up to the body is the threshold, and
-every other subtree that reaches it contributes its own node of the largest sum. A core
-inside an article or main element stands for that whole element.
+A page is read into a light tree, in time linear in its length. Parts that by tag or role
+are no article (navigation, page headers, footers, asides, forms, scripts, styles) are
+left out; every other DOM node, text included, gets its link-adjusted density of characters
+per tag, and a node's sum adds the densities of its children. Names of class and id never
+remove anything by themselves: an element named like an advert, notice or comment list has
+its density lowered, unless it holds an article or most of the page's text.
+
+The node of the largest sum is the core. The smallest density on the way from it up to the
+body is the threshold. Other subtrees whose density reaches it contribute their own node of
+the largest sum; inside what is chosen, lowered elements below the threshold are dropped.
+A core inside an article or main element stands for that whole element, and a core whose
+parents hold nothing left out or lowered stands for them.
 """
 
 from __future__ import annotations
@@ -42,6 +46,8 @@ CUT_WORDS = set(
 )
 # Words beside cut words that leave a class name what it is.
 PLAIN_WORDS = set("area body box block container content inner item items list section slot wrap wrapper".split())
+LOWERING = 0.1  # factor of the density of elements named like boilerplate
+CONTAINERS = BLOCK - {"p", "li", "dt", "dd", "tr", "td", "th", "tbody", "thead", "tfoot", "blockquote", "pre", "figcaption", "caption"}
 HEADINGS = {"h1", "h2", "h3", "h4", "h5", "h6", "hgroup"}
 # A start tag on the left closes open tags on the right, up to the boundary tags.
 CLOSES = {
@@ -58,21 +64,27 @@ P_BOUNDARY = {"td", "th", "table", "button", "object", "caption", "html", "body"
 
 _TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)|<![^>]*>|<\?[^>]*>"
-    r"|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>",
+    r"|<(/?)([a-zA-Z][^\s/>]*+)((?:[^>=]++|=\s*+(?:\"[^\"]*+\"|'[^']*+'|[^\s>\"'][^\s>]*+)?+)*+)>",
     re.S,
 )
+_PLAIN_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z!?][^\s/>]*+)([^>]*+)>", re.S)
+_MARKUP = re.compile(r"<[a-zA-Z/!?]")
 _ATTRIBUTE = re.compile(r"""([^\s=/>"']+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""")
 _SPLIT = re.compile(r"[^A-Za-z]+|(?<=[a-z])(?=[A-Z])")
 
 
 class Node:
-    __slots__ = ("tag", "parent", "parts", "cut", "chars", "tags", "link_chars", "link_tags", "density", "total", "marked")
+    __slots__ = ("tag", "parent", "parts", "cut", "chars", "tags", "link_chars", "link_tags", "density", "total", "marked", "lowered")
 
     def __init__(self, tag: str, parent: Node | None, cut: bool, marked: int = 0):
         self.tag, self.parent, self.cut, self.marked = tag, parent, cut, marked
         self.parts: list[Node | str] = []
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
+        self.lowered = False
+
+    def kids(self) -> list[Node]:
+        return [x for x in self.parts if isinstance(x, Node) and not x.cut]
 
 
 def _judge(tag: str, attributes: str, inside_article: bool) -> tuple[bool, int]:
@@ -91,56 +103,78 @@ def _judge(tag: str, attributes: str, inside_article: bool) -> tuple[bool, int]:
                 words = {w.lower() for w in _SPLIT.split(token)} - {""}
                 hit = words & CUT_WORDS or (words & {"header"} if tag != "article" and not inside_article else set())
                 if hit:
-                    marked = max(marked, 1 if words - CUT_WORDS - PLAIN_WORDS - {"header"} else 2)
+                    whole = not words - CUT_WORDS - PLAIN_WORDS - {"header"}
+                    marked = max(marked, 2 if whole else int(tag in CONTAINERS))
     return False, marked
 
 
+class _Open:
+    """Open elements, with the places of each tag, so that looking one up takes no walk."""
+
+    def __init__(self, root: Node):
+        self.stack = [root]
+        self.places: dict[str, list[int]] = {}
+
+    def push(self, node: Node) -> None:
+        self.places.setdefault(node.tag, []).append(len(self.stack))
+        self.stack.append(node)
+
+    def close(self, place: int) -> None:
+        while len(self.stack) > place:
+            self.places[self.stack.pop().tag].pop()
+
+    def innermost(self, tags: set[str]) -> int:
+        return max((self.places[t][-1] for t in tags if self.places.get(t)), default=0)
+
+    def find(self, tags: set[str], boundary: set[str]) -> int:
+        """Place of the innermost open element of ``tags`` inside all of ``boundary``, else 0."""
+        place = self.innermost(tags)
+        return place if place and place > self.innermost(boundary) else 0
+
+
 def parse(page: str) -> Node:
-    """The page's tree; unclosed and stray tags are mended as browsers do for common cases."""
-    root = at = Node("#root", None, False)
-    articles, pos, n = 0, 0, len(page)
-
-    def pop_to(node: Node) -> None:
-        nonlocal at, articles
-        while at is not node:
-            articles -= at.tag in ("article", "main")
-            at = at.parent
-        articles -= at.tag in ("article", "main")
-        at = at.parent
-
-    def find_open(names: set[str], boundary: set[str]) -> Node | None:
-        node = at
-        while node.parent is not None and node.tag not in boundary:
-            if node.tag in names:
-                return node
-            node = node.parent
-        return None
+    """The page's tree; unclosed and stray tags are mended as browsers do for common cases.
 
+    Quotes count only around a whole attribute value. From a tag that never ends on, a tag
+    ends at the next angle bracket.
+    """
+    root = Node("#root", None, False)
+    opened = _Open(root)
+    pos, n, last, token = 0, len(page), page.rfind(">"), _TOKEN
     while pos < n:
-        m = _TOKEN.search(page, pos)
+        at = opened.stack[-1]
+        start = _MARKUP.search(page, pos)
+        m = start and token.match(page, start.start())
+        if start and not m and token is _TOKEN and page[start.start() : start.start() + 4] != "<!--":
+            bare = _PLAIN_TOKEN.match(page, start.start()) if start.start() < last else None
+            if bare:
+                token, m = _PLAIN_TOKEN, bare
         if not m:
-            at.parts.append(page[pos:])
-            break
+            stop = start.end() if start and start.start() < last else n
+            at.parts.append(page[pos:stop])
+            pos = stop
+            continue
         if m.start() > pos:
             at.parts.append(page[pos : m.start()])
         pos = m.end()
         tag = m[2]
-        if tag is None:
+        if tag is None or tag[0] in "!?":
             continue
         tag = tag.lower()
         if m[1]:
-            if tag == "p" and not find_open({"p"}, P_BOUNDARY):
+            if tag == "p" and not opened.find({"p"}, P_BOUNDARY):
                 at.parts.append(Node("p", at, False))
-            elif node := find_open({tag}, set() if tag in ("body", "html", "table") else {"td", "th"} - {tag}):
-                pop_to(node)
+            elif place := opened.find({tag}, set() if tag in ("body", "html", "table") else {"td", "th"} - {tag}):
+                opened.close(place)
             continue
-        if tag in P_CLOSERS and (node := find_open({"p"}, P_BOUNDARY)):
-            pop_to(node)
+        if tag in P_CLOSERS and (place := opened.find({"p"}, P_BOUNDARY)):
+            opened.close(place)
         if tag in CLOSES:
             names, boundary = CLOSES[tag]
-            while node := find_open(names, boundary):
-                pop_to(node)
-        node = Node(tag, at, *_judge(tag, m[3], articles > 0))
+            while place := opened.find(names, boundary):
+                opened.close(place)
+        at = opened.stack[-1]
+        node = Node(tag, at, *_judge(tag, m[3], opened.innermost({"article", "main"}) > 0))
         at.parts.append(node)
         if tag in VOID or (m[3].endswith("/") and tag in ("svg", "path")):
             continue
@@ -151,8 +185,7 @@ def parse(page: str) -> Node:
             close = page.find(">", stop)
             pos = n if not end or close < 0 else close + 1
             continue
-        at = node
-        articles += tag in ("article", "main")
+        opened.push(node)
     return root
 
 
@@ -162,61 +195,55 @@ def _walk(root: Node):
     while stack:
         node = stack.pop()
         order.append(node)
-        stack.extend(x for x in node.parts if isinstance(x, Node) and not x.cut)
+        stack.extend(node.kids())
     return reversed(order)
 
 
-def settle(root: Node) -> bool:
-    """Cut the marked elements that do not hold the content; whether any was cut.
+def lower(root: Node) -> None:
+    """Mark for lowering the elements that are named like boilerplate and do not hold the content.
 
     Content is an unmarked article or main element, a marked article that stands in no
     other marked element or article, or more than half of the page's text outside links
-    where no such element is elsewhere. In an article a section with a heading stays where
-    only a part of its name is a cut word and less than half of it is links.
+    where no such element is elsewhere. In an article a section with a heading counts too
+    where only a part of its name is boilerplate and less than half of it is links. Where
+    no text would be left, nothing is lowered.
     """
-    plain: dict[int, int] = {}
-    linked: dict[int, int] = {}
-    holds: dict[int, int] = {}
     order = list(_walk(root))
     if not any(x.marked for x in order):
-        return False
+        return
     sheltered: dict[int, tuple[bool, bool]] = {id(root): (False, False)}  # in a marked element, in an article
     for node in reversed(order):
         up_marked, up_article = sheltered[id(node)]
         if node.tag == "article" and node.marked and not up_marked and not up_article:
             node.marked = 0
         state = (up_marked or node.marked > 0, up_article or node.tag in ("article", "main"))
-        for x in node.parts:
-            if isinstance(x, Node) and not x.cut:
-                sheltered[id(x)] = state
+        for x in node.kids():
+            sheltered[id(x)] = state
+    holds: dict[int, int] = {}
+    for node in order:
+        holds[id(node)] = (node.tag in ("article", "main") and not node.marked) + sum(holds[id(x)] for x in node.kids())
     for node in order:
-        own = sum(len("".join(x.split())) for x in node.parts if isinstance(x, str))
-        kids = [x for x in node.parts if isinstance(x, Node) and not x.cut]
-        plain[id(node)] = 0 if node.tag == "a" else own + sum(plain[id(x)] for x in kids)
-        linked[id(node)] = sum(linked[id(x)] + (plain[id(x)] if node.tag == "a" else 0) for x in kids) + (own if node.tag == "a" else 0)
-        holds[id(node)] = (node.tag in ("article", "main") and not node.marked) + sum(holds[id(x)] for x in kids)
-    some = False
-    stack = [root]
-    while stack:
-        node = stack.pop()
         if node.marked:
-            n = plain[id(node)]
-            most = 2 * n > plain[id(root)] and holds[id(root)] == holds[id(node)]
-            headed = node.tag == "section" and node.marked == 1 and any(isinstance(x, Node) and x.tag in HEADINGS for x in node.parts)
-            if not (holds[id(node)] or most or (headed and sheltered[id(node)][1] and n > linked[id(node)])):
-                node.cut = some = True
-                continue
-        stack.extend(x for x in node.parts if isinstance(x, Node) and not x.cut)
-    return some
+            plain = node.chars - node.link_chars
+            most = 2 * plain > root.chars - root.link_chars and holds[id(root)] == holds[id(node)]
+            headed = node.tag == "section" and node.marked == 1 and any(x.tag in HEADINGS for x in node.kids())
+            node.lowered = not (holds[id(node)] or most or (headed and sheltered[id(node)][1] and plain > node.link_chars))
+    left, stack = 0, [root]
+    while stack and not left:
+        node = stack.pop()
+        left = sum(letters(x) for x in node.parts if isinstance(x, str))
+        stack.extend(x for x in node.kids() if not x.lowered)
+    if not left:
+        for node in order:
+            node.lowered = False
 
 
-def measure(root: Node) -> None:
-    """Characters, tags, link characters and link tags of every subtree, then densities."""
-    order = list(_walk(root))
-    for node in order:
+def count(root: Node) -> None:
+    """Characters, tags, link characters and link tags of every subtree."""
+    for node in _walk(root):
         for x in node.parts:
             if isinstance(x, str):
-                node.chars += len("".join(x.split()))
+                node.chars += letters(x)
             elif not x.cut:
                 node.chars += x.chars
                 node.tags += 1 + x.tags
@@ -224,13 +251,23 @@ def measure(root: Node) -> None:
                 node.link_tags += x.link_tags + (x.tag == "a")
         if node.tag == "a":
             node.link_chars, node.link_tags = node.chars, node.tags
-    body = root
-    whole_chars, whole_links = max(1, body.chars), body.link_chars
+
+
+def measure(root: Node) -> None:
+    """Density of every node, and its sum: the densities of its children, texts among them."""
+    order = list(_walk(root))
+    body = next((x for x in reversed(order) if x.tag == "body"), root)
+    page_links = body.link_chars / max(1, body.chars)
     for node in order:
-        node.density = density(node.chars, node.tags, node.link_chars, node.link_tags, whole_links / whole_chars)
-        node.total = sum(x.density for x in node.parts if isinstance(x, Node) and not x.cut)
-        own = sum(len("".join(x.split())) for x in node.parts if isinstance(x, str))
-        node.total += own / max(1, node.tags)
+        node.density = density(node.chars, node.tags, node.link_chars, node.link_tags, page_links) * (LOWERING if node.lowered else 1.0)
+        linked = node.tag == "a"
+        node.total = sum(
+            density(letters(x), 1, letters(x) * linked, linked, page_links) if isinstance(x, str) else 0.0 if x.cut else x.density for x in node.parts
+        )
+
+
+def letters(text: str) -> int:
+    return len("".join(text.split()))
 
 
 def density(chars: int, tags: int, link_chars: int, link_tags: int, page_links: float) -> float:
@@ -243,57 +280,68 @@ def density(chars: int, tags: int, link_chars: int, link_tags: int, page_links:
     return c / t * math.log((c / lc) * (t / lt) + 1.0) / math.log(base + math.e - 1.0)
 
 
-def _best(node: Node) -> Node:
-    best = node
-    for x in _walk(node):
-        if x.total > best.total or (x.total == best.total and x.chars > best.chars):
-            best = x
+def best_sums(root: Node) -> dict[int, Node]:
+    """The node of the largest sum within every subtree, by the id of its top; ties go to the larger node."""
+    best: dict[int, Node] = {}
+    for node in _walk(root):
+        top = node
+        for x in node.kids():
+            y = best[id(x)]
+            if not x.lowered and (y.total, y.chars) > (top.total, top.chars):
+                top = y
+        best[id(node)] = top
     return best
 
 
-def select(root: Node) -> list[Node]:
-    """Top nodes of the main content, in page order."""
-    measure(root)
+def raised(node: Node) -> Node:
+    """The outermost article or main element around a node, else the node."""
+    top, up = node, node
+    while up is not None:
+        if up.tag in ("article", "main"):
+            top = up
+        up = up.parent
+    return top
+
+
+def widened(node: Node) -> Node:
+    """The outermost parent below which nothing is left out, lowered or linked beside ``node``."""
+    while node.parent is not None and node.parent.tag not in ("html", "#root"):
+        beside = [x for x in node.parent.parts if isinstance(x, Node) and x is not node]
+        if any(x.cut or x.lowered or x.marked or x.link_tags or x.tag == "a" for x in beside):
+            break
+        node = node.parent
+    return node
+
+
+def select(root: Node) -> tuple[list[Node], float]:
+    """Top nodes of the main content, in page order, and the density threshold."""
     if not root.chars:
-        return []
-    core = _best(root)
+        return [], 0.0
+    best = best_sums(root)
+    core = best[id(root)]
     threshold, node = core.density, core
     while node.parent is not None and node.tag != "body":
         node = node.parent
         if node.tag not in ("#root", "html"):
             threshold = min(threshold, node.density)
-    chosen, marked, stack = [], set(), [root]
-
-    def raised(x: Node) -> Node:
-        top, up = x, x
-        while up is not None:
-            if up.tag in ("article", "main"):
-                top = up
-            up = up.parent
-        return top
-
-    best = raised(core)
+    core = widened(raised(core))
+    above, up = set(), core.parent
+    while up is not None:
+        above.add(id(up))
+        up = up.parent
+    chosen, stack = [], [root]
     while stack:
         node = stack.pop()
-        if id(node) in marked:
-            continue
-        if node is best:
+        if node is core:
             chosen.append(node)
-            continue
-        holds_best = False
-        up = best.parent
-        while up is not None:
-            holds_best |= up is node
-            up = up.parent
-        if not holds_best and node.density >= threshold and node.chars:
-            chosen.append(raised(_best(node)))
-            marked.add(id(chosen[-1]))
-            continue
-        stack.extend(x for x in reversed(node.parts) if isinstance(x, Node) and not x.cut)
-    return chosen
+        elif id(node) not in above and node.density >= threshold and node.chars:
+            chosen.append(best[id(node)])
+        elif id(node) in above or not node.lowered:
+            stack.extend(reversed(node.kids()))
+    return chosen, threshold
 
 
-def blocks(nodes: list[Node]) -> list[str]:
+def blocks(nodes: list[Node], threshold: float = 0.0) -> list[str]:
     """Text of each block in page order, white space turned to single spaces."""
     out: list[str] = []
     run: list[str] = []
@@ -314,7 +362,7 @@ def blocks(nodes: list[Node]) -> list[str]:
                 run.append(x)
             elif x.tag == "br":
                 run.append(" ")
-            elif not x.cut:
+            elif not x.cut and not (x.lowered and x.density < threshold and x is not top):
                 if x.tag in BLOCK:
                     flush()
                     stack.append(None)
@@ -328,11 +376,10 @@ def main_text(page: str | None) -> str:
     if not page:
         return ""
     root = parse(page)
-    some = settle(root)
-    lines = blocks(select(root))
-    if not lines and some:
-        lines = blocks(select(parse(page)))
-    return "\n".join(lines)
+    count(root)
+    lower(root)
+    measure(root)
+    return "\n".join(blocks(*select(root)))
 
 
 def extract_text(pages: DataFrame) -> DataFrame:

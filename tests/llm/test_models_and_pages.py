@@ -1,6 +1,7 @@
 """Url filter, nearest neighbours, main text, toxicity, mixing, quality and the pipeline."""
 
 import random
+import time
 
 import numpy as np
 import pytest
@@ -282,3 +283,79 @@ def test_pipeline_stages(spark, sf_dir):
     assert {r["doc_id"] for r in fresh.collect()} == want
     assert hidden.count() == fresh.count() and {r["doc_id"] for r in mixed.collect()} == want
     assert {r["doc_id"] for r in packed.select("doc_id").distinct().collect()} == want
+
+
+def plain_sums(node, page_links):
+    """Density sums from the definition, each subtree counted anew."""
+
+    def inside(x, linked):
+        for part in x.parts:
+            if isinstance(part, str):
+                yield part, linked
+            elif not part.cut:
+                yield part, linked or part.tag == "a"
+                yield from inside(part, linked or part.tag == "a")
+
+    def density_of(x):
+        every = list(inside(x, x.tag == "a"))
+        tags = [linked for y, linked in every if not isinstance(y, str)]
+        marks = [linked for y, linked in every if isinstance(y, str) for c in y if not c.isspace()]
+        return htmltext.density(len(marks), len(tags), sum(marks), sum(tags), page_links) * (htmltext.LOWERING if x.lowered else 1.0)
+
+    def text_density(x, text):
+        chars = sum(not c.isspace() for c in text)
+        return htmltext.density(chars, 1, chars if x.tag == "a" else 0, int(x.tag == "a"), page_links)
+
+    return sum(text_density(node, y) if isinstance(y, str) else density_of(y) for y in node.parts if isinstance(y, str) or not y.cut)
+
+
+def test_density_sums_against_their_definition():
+    rnd = random.Random(4)
+    for _ in range(40):
+        def some(depth):
+            if depth == 0 or rnd.random() < 0.3:
+                return "text " * rnd.randint(0, 30)
+            tag = rnd.choice(["div", "p", "span", "section", "a", "ul", 'div class="ad"', "nav"])
+            return f"<{tag}>" + "".join(some(depth - 1) for _ in range(rnd.randint(0, 4))) + f"</{tag.split()[0]}>"
+
+        root = htmltext.parse("<body>" + some(5) + some(4) + "</body>")
+        htmltext.count(root)
+        htmltext.lower(root)
+        htmltext.measure(root)
+        body = root.kids()[0]
+        nodes = list(htmltext._walk(root))
+        links = body.link_chars / max(1, body.chars)
+        for node in nodes:
+            assert node.total == pytest.approx(plain_sums(node, links))
+        best = htmltext.best_sums(root)[id(root)]
+        assert best.total == max(x.total for x in nodes if not any(y.lowered for y in ancestors(x)))
+
+
+def ancestors(node):
+    while node is not None:
+        yield node
+        node = node.parent
+
+
+@pytest.mark.parametrize(
+    "page, text",
+    [
+        ('<article class="post comment-status-open"><h1>T</h1><p>Text of it.</p></article>', "T\nText of it."),
+        ('<div class="content has-sidebar"><p>Long text of the article, all of it.</p></div>', "Long text of the article, all of it."),
+        ("<body><div title=it's><p>Hello world.</p></div></body>", "Hello world."),
+        ("<body><div class=x><p>A long paragraph that goes on for a while.</p><p>Another one of them.</p></div><div class=y><p>Tiny end.</p></div></body>",
+         "A long paragraph that goes on for a while.\nAnother one of them.\nTiny end."),
+        ('<article><p>One two three four.</p><p id="share-price">The share price rose.</p></article>', "One two three four.\nThe share price rose."),
+        ('<article><p>One two three four five.</p><div class="comments"><p>I think so.</p><p>So do I, friend.</p></div></article>', "One two three four five."),
+        ("a < b and <3 c <d", "a < b and <3 c <d"),
+    ],
+)
+def test_names_lower_but_do_not_remove(page, text):
+    assert htmltext.main_text(page) == text
+
+
+@pytest.mark.parametrize("part", ["<div>", '<div title="', "<div a='", "<a ", '<a ="', "<ul><li>", "<!--", "<!", "<p>abc", '<div class="ad">x</div>', "<p><button><div>"])
+def test_hostile_pages_take_linear_time(part):
+    begin = time.process_time()
+    htmltext.main_text("<p>start" + part * 40_000 + "end>")
+    assert time.process_time() - begin < 15
