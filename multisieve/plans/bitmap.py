@@ -6,6 +6,8 @@ import itertools
 from collections.abc import Iterable
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 
 def case_variants(fragment: bytes) -> list[bytes]:
@@ -50,7 +52,17 @@ class WindowBitmap:
         return self.bits / len(self.table)
 
     def probe(self, windows: np.ndarray) -> np.ndarray:
-        return np.take(self.table, windows, mode="clip")
+        return gather(self.table, windows)
+
+
+def gather(table: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """table[at] for narrow unsigned ``at`` that the table covers; it is not widened on the way."""
+    return pc.take(pa.array(table), pa.array(at), boundscheck=False).to_numpy(zero_copy_only=False)
+
+
+def where(flags: np.ndarray) -> np.ndarray:
+    """Positions of the entries that are not 0."""
+    return np.flatnonzero(flags if flags.dtype == bool else flags != 0)
 
 
 def windows_of(padded: np.ndarray, n: int, width: int) -> np.ndarray:

@@ -13,11 +13,14 @@ import numpy as np
 from pyspark.sql import DataFrame
 
 from multisieve.patterns import FOLD, PatternSet
-from multisieve.plans.bitmap import WindowBitmap, windows_of
+from multisieve.plans.bitmap import WindowBitmap, gather, where, windows_of
 from multisieve.plans.tiers import Tier, TierSpec, choose_offset, choose_tails
 from multisieve.plans.verify import VerifyTable, compare
 
 
+PADDING = 8  # zero bytes behind the text, for windows and keys of its last positions
+
+
 @dataclass(frozen=True)
 class SieveConfig:
     width: int = 2
@@ -95,7 +98,7 @@ class SievePlan:
         n = int(offs[-1])
         first = int(offs[0])
         if n > first and len(self.patterns):
-            padded = np.concatenate([buf[:n], np.zeros(self.config.width, np.uint8)])
+            padded = np.concatenate([buf[:n], np.zeros(PADDING, np.uint8)])
             folded = FOLD[padded] if self.folding else padded
             for at in range(first, n, self.config.block_bytes):
                 found += self._block(padded, folded, offs, at, min(n, at + self.config.block_bytes), n, stats)
@@ -106,44 +109,61 @@ class SievePlan:
         order = np.lexsort((entry, start, row))
         return row[order], start[order], entry[order]
 
+    @cached_property
+    def gates(self) -> tuple[np.ndarray, list[int]]:
+        """A byte or more for each window, whose bits are the tiers that may begin there, and the tiers' bits."""
+        kinds = (np.uint8, np.uint16, np.uint32, np.uint64)
+        table = np.zeros(len(self.initial.table), dtype=next(k for k in kinds if 8 * np.dtype(k).itemsize >= len(self.tiers) or k is np.uint64))
+        bits = [1 << min(k, 63) for k in range(len(self.tiers))]
+        for tier, bit in zip(self.tiers, bits, strict=True):
+            if tier.bitmap is not None:
+                own = tier.bitmap.table if self.config.progressive else self.initial.table
+                table |= (own > 0).astype(table.dtype) * table.dtype.type(bit)
+        return table, bits
+
     def _block(self, buf, folded, offs, at, stop, n, stats):
-        width = self.config.width
-        windows = windows_of(buf[at : stop + width - 1], stop - at, width)
-        alive = np.flatnonzero(self.initial.probe(windows)) + at
+        """Matches whose windows begin in ``at`` to ``stop``, as pieces of (row, start in row, entry)."""
+        width, first = self.config.width, int(offs[0])
+        lo = max(first, at - max((t.offset for t in self.tiers), default=0))
+        hi = min(n, stop + max((o for t in self.tiers for o, _ in t.tails), default=0))
+        pairs = windows_of(buf[lo : hi + 1], hi - lo, 2)
+        windows = pairs[at - lo : stop - lo] if width == 2 else windows_of(buf[at : stop + width - 1], stop - at, width)
+        table, bits = self.gates
+        marks = gather(table, windows)
+        alive = where(marks)
+        dense = 2 * len(alive) > len(marks)
+        own = None if dense or len(self.tiers) == 1 else np.take(marks, alive)
         out = []
         tally = {"windows": stop - at, "pass_init": len(alive), "pass_tier": 0, "pass_tail": 0, "verify": 0, "hits": 0, "matches": 0}
-        values = windows[alive - at]
-        for tier, table in zip(self.tiers, self.tables, strict=True):
+        for tier, verify, bit in zip(self.tiers, self.tables, bits, strict=True):
             if tier.bitmap is None:
-                starts = np.flatnonzero(self.single[buf[at:stop]]) + at
+                starts = where(gather(self.single, buf[at:stop])) + at
             else:
-                if self.config.progressive and len(self.tiers) > 1:
-                    starts = alive[np.take(tier.bitmap.table, values) > 0] - tier.offset
-                else:
-                    starts = alive - tier.offset
-                starts = starts[starts >= int(offs[0])]
+                bit = table.dtype.type(bit)
+                starts = alive if len(self.tiers) == 1 else where(marks & bit) if dense else np.take(alive, where(own & bit))
+                starts = starts + (at - tier.offset)
+                if len(starts) and starts[0] < first:
+                    starts = starts[np.searchsorted(starts, first) :]
             tally["pass_tier"] += len(starts)
             for offset, bitmap in tier.tails:
-                if not len(starts):
-                    break
-                p = np.minimum(starts + offset, n - 1)
-                starts = starts[np.take(bitmap.table, (buf[p].astype(np.uint16) << 8) | buf[p + 1]) > 0]
+                seen = np.take(pairs, starts + (offset - lo), mode="clip")
+                starts = np.take(starts, where(bitmap.probe(seen)))
             tally["pass_tail"] += len(starts)
             if not len(starts):
                 continue
-            row = np.searchsorted(offs, starts, side="right") - 1
-            room = offs[row + 1] - starts
-            fits = room >= tier.shortest
-            starts, row, room = starts[fits], row[fits], room[fits]
-            tally["verify"] += len(starts)
-            hit = np.zeros(len(starts), dtype=bool)
-            for who, entry in table.candidates(buf, folded, starts, self.config.pair_budget):
-                ok = compare(self.patterns, buf, folded, starts[who], room[who], entry)
-                who, entry = who[ok], entry[ok]
-                hit[who] = True
-                out.append((row[who], starts[who] - offs[row[who]], entry))
-                tally["matches"] += len(who)
-            tally["hits"] += int(hit.sum())
+            if stats is not None:
+                starts = starts[offs[np.searchsorted(offs, starts, side="right")] - starts >= tier.shortest]
+                tally["verify"] += len(starts)
+            hits = []
+            for begin, entry in verify.candidates(buf, folded, starts, self.config.pair_budget):
+                row = np.searchsorted(offs, begin, side="right") - 1
+                ok = where(compare(self.patterns, buf, folded, begin, offs[row + 1] - begin, entry, verify.settled))
+                row, begin, entry = np.take(row, ok), np.take(begin, ok), np.take(entry, ok)
+                out.append((row, begin - offs[row], entry))
+                tally["matches"] += len(ok)
+                hits.append(begin)
+            if stats is not None and hits:
+                tally["hits"] += len(np.unique(np.concatenate(hits)))
         if stats is not None:
             for k, v in tally.items():
                 stats[k] = stats.get(k, 0) + v

@@ -5,17 +5,39 @@ from __future__ import annotations
 import numpy as np
 
 from multisieve.patterns import FOLD, PatternSet
-from multisieve.plans.bitmap import WindowBitmap
+from multisieve.plans.bitmap import WindowBitmap, gather, where
 
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
-def pack_keys(columns: list[np.ndarray]) -> np.ndarray:
-    """Up to eight byte columns as one 64-bit key."""
-    key = np.zeros(len(columns[0]), dtype=np.uint64)
-    for c in columns:
-        key = (key << np.uint64(8)) | c.astype(np.uint64)
-    return key
+def keys_at(text: np.ndarray, starts: np.ndarray, size: int) -> np.ndarray:
+    """The ``size`` (at most eight) bytes from each start as one number; the text is padded by eight bytes."""
+    words = np.ndarray((len(text) - 7,), dtype="<u8", buffer=text, strides=(1,))
+    return words[starts] & np.uint64((1 << 8 * size) - 1)
+
+
+def keys_of(strings: list[bytes], size: int) -> np.ndarray:
+    """Keys of the first ``size`` bytes of strings that have as many."""
+    return np.frombuffer(b"".join(s[:size].ljust(8, b"\0") for s in strings), dtype="<u8").astype(np.uint64)
+
+
+class Gate:
+    """One bit for each hash value that some key has: most absent keys end here."""
+
+    def __init__(self, keys: np.ndarray):
+        size = int(np.clip(np.ceil(np.log2(max(1, 8 * len(keys)))), 16, 24))
+        self.shift, self.kind = np.uint64(64 - size), np.uint16 if size == 16 else np.uint32
+        self.table = np.zeros(1 << size, dtype=bool)
+        self.table[(keys * _MIX) >> self.shift] = True
+        self.bits = self.table.view(np.uint8)
+
+    def passing(self, keys: np.ndarray) -> np.ndarray:
+        """Positions of the keys that may be present."""
+        return where(gather(self.bits, ((keys * _MIX) >> self.shift).astype(self.kind)))
+
+    @property
+    def nbytes(self) -> int:
+        return len(self.table) // 8
 
 
 class Lookup:
@@ -33,6 +55,7 @@ class Lookup:
         self.flat, self.flat_keys = entries[order], keys[order]
         self.keys, first = np.unique(self.flat_keys, return_index=True)
         self.starts = np.append(first, len(self.flat))
+        self.gate = Gate(self.keys)
 
     def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Start and stop in ``flat`` for each key (a hash slot may hold other keys too)."""
@@ -53,7 +76,12 @@ class Lookup:
     @property
     def nbytes(self) -> int:
         table = self.slots.nbytes if self.layout == "hash" else self.keys.nbytes + self.starts.nbytes
-        return table + self.flat.nbytes
+        return table + self.flat.nbytes + self.gate.nbytes
+
+
+def rest_key(bucket: np.ndarray, rest: np.ndarray, size: int) -> np.ndarray:
+    """A bucket and the first ``size`` bytes behind its key as one number."""
+    return (bucket.astype(np.uint64) * _MIX ^ rest if size else bucket.astype(np.uint64)) * _MIX
 
 
 class SubSieve:
@@ -74,10 +102,7 @@ class SubSieve:
             mine, own = entries[which == k], buckets[which == k]
             if not len(mine):
                 continue
-            keys = own.astype(np.uint64) * _MIX
-            for j in range(size):
-                column = np.array([folded[e][key_len + j] for e in mine], dtype=np.uint64)
-                keys = (keys ^ column) * _MIX
+            keys = rest_key(own, keys_of([folded[e][key_len:] for e in mine], size), size)
             bitmap = WindowBitmap.from_fragments(
                 ((patterns.raw[e][key_len : key_len + 2], bool(patterns.nocase[e])) for e in mine), 2
             ) if size >= 2 else None
@@ -90,15 +115,16 @@ class VerifyTable:
     def __init__(self, patterns: PatternSet, members: np.ndarray, shortest: int, *, layout: str, load: float, two_stage: bool, crowd: int):
         self.key_len = min(8, shortest)
         self.folding = bool(patterns.nocase.any())
+        self.settled = 0 if self.folding else self.key_len  # bytes that equal keys prove equal
         folded = [r.translate(FOLD.tobytes()) for r in patterns.raw] if self.folding else patterns.raw
-        raw = np.array([[folded[e][j] for j in range(self.key_len)] for e in members], dtype=np.uint8).reshape(-1, self.key_len)
-        keys = pack_keys([raw[:, j] for j in range(self.key_len)])
+        keys = keys_of([folded[e] for e in members], self.key_len)
         self.sub, self.crowded = None, np.zeros(0, dtype=np.uint64)
         if two_stage and len(keys):
             values, place, counts = np.unique(keys, return_inverse=True, return_counts=True)
             full = counts > crowd
             if full.any():
                 self.crowded = values[full]
+                self.crowds = Gate(self.crowded)
                 inside = full[place]
                 bucket = np.searchsorted(self.crowded, keys[inside])
                 self.sub = SubSieve(patterns, members[inside], bucket, self.key_len, folded)
@@ -106,29 +132,33 @@ class VerifyTable:
         self.lookup = Lookup(keys, members, layout, load)
 
     def candidates(self, buf: np.ndarray, folded: np.ndarray, starts: np.ndarray, budget: int):
-        """Yield (positions in ``starts``, entries) pairs that share the key, in bounded pieces."""
+        """Yield (starts, entries) pairs that share the key, in bounded pieces."""
         if not len(starts):
             return
         source = folded if self.folding else buf
-        last = len(source) - 1
-        keys = pack_keys([source[np.minimum(starts + j, last)] for j in range(self.key_len)])
-        lo, hi = self.lookup.find(keys)
-        yield from _pairs(np.arange(len(starts)), lo, hi, self.lookup.flat, budget)
+        keys = keys_at(source, starts, self.key_len)
+        some = self.lookup.gate.passing(keys)
+        lo, hi = self.lookup.find(np.take(keys, some))
+        yield from _pairs(np.take(starts, some), lo, hi, self.lookup.flat, budget)
         if self.sub is None:
             return
-        at = np.minimum(np.searchsorted(self.crowded, keys), len(self.crowded) - 1)
-        who = np.flatnonzero(self.crowded[at] == keys)
+        last = len(source) - 8
+        some = self.crowds.passing(keys)
+        own = np.take(keys, some)
+        bucket = np.minimum(np.searchsorted(self.crowded, own), len(self.crowded) - 1)
+        real = where(self.crowded[bucket] == own)
+        starts, bucket = np.take(starts, np.take(some, real)), np.take(bucket, real)
         for size, bitmap, lookup in self.sub.parts:
-            some = who
+            begin, at = starts, bucket
+            behind = np.minimum(begin + self.key_len, last)
             if bitmap is not None:
-                a = buf[np.minimum(starts[some] + self.key_len, last)].astype(np.uint16)
-                b = buf[np.minimum(starts[some] + self.key_len + 1, last)]
-                some = some[np.take(bitmap.table, (a << 8) | b) > 0]
-            key = at[some].astype(np.uint64) * _MIX
-            for j in range(size):
-                key = (key ^ source[np.minimum(starts[some] + self.key_len + j, last)].astype(np.uint64)) * _MIX
-            lo, hi = lookup.find(key)
-            yield from _pairs(some, lo, hi, lookup.flat, budget)
+                window = buf[behind].astype(np.uint16) << 8 | buf[behind + 1]
+                live = where(bitmap.probe(window))
+                begin, at, behind = begin[live], at[live], behind[live]
+            key = rest_key(at, keys_at(source, behind, size), size)
+            live = lookup.gate.passing(key)
+            lo, hi = lookup.find(key[live])
+            yield from _pairs(begin[live], lo, hi, lookup.flat, budget)
 
 
 def _pairs(who: np.ndarray, lo: np.ndarray, hi: np.ndarray, flat: np.ndarray, budget: int):
@@ -147,22 +177,26 @@ def _pairs(who: np.ndarray, lo: np.ndarray, hi: np.ndarray, flat: np.ndarray, bu
         at = stop
 
 
-def compare(patterns: PatternSet, buf: np.ndarray, folded: np.ndarray, starts: np.ndarray, room: np.ndarray, entries: np.ndarray) -> np.ndarray:
-    """Whether entry k occurs at starts[k] within ``room[k]`` bytes; whole strings are compared."""
-    length = patterns.lengths[entries]
+def compare(patterns: PatternSet, buf: np.ndarray, folded: np.ndarray, starts: np.ndarray, room: np.ndarray, entries: np.ndarray, settled: int = 0) -> np.ndarray:
+    """Whether entry k occurs at starts[k] within ``room[k]`` bytes; whole strings are compared.
+
+    The first ``settled`` bytes are known to be equal.
+    """
+    length = np.take(patterns.lengths, entries)
     ok = length <= room
-    live = np.flatnonzero(ok)
-    done = 0
-    step = np.arange(8)
+    live = where(ok & (length > settled))
+    done, width = settled, 8
     blob_last = len(patterns.blob) - 1
     while len(live):
         k = live
-        inside = done + step[None, :] < length[k][:, None]
-        at = np.minimum(starts[k][:, None] + done + step, len(buf) - 1)
-        text = np.where(patterns.nocase[entries[k]][:, None], folded[at], buf[at])
-        want = patterns.blob[np.minimum(patterns.starts[entries[k]][:, None] + done + step, blob_last)]
+        step = done + np.arange(min(width, int(length[k].max()) - done))
+        inside = step[None, :] < length[k][:, None]
+        at = np.minimum(starts[k][:, None] + step, len(buf) - 1)
+        text = buf[at] if folded is buf else np.where(patterns.nocase[entries[k]][:, None], folded[at], buf[at])
+        want = patterns.blob[np.minimum(patterns.starts[entries[k]][:, None] + step, blob_last)]
         same = ((text == want) | ~inside).all(axis=1)
         ok[k[~same]] = False
-        done += 8
+        done += len(step)
         live = k[same & (length[k] > done)]
+        width = max(8, min(4 * width, 1 << 22 >> max(0, len(live) - 1).bit_length()))
     return ok
