@@ -24,7 +24,7 @@ from multisieve.patterns import PatternSet  # noqa: E402
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 BUDGET = float(os.environ.get("BENCH_BUDGET_S", "240"))  # no further engine begins after that
-RUNS = int(os.environ.get("BENCH_RUNS", "1"))
+RUNS = int(os.environ.get("BENCH_RUNS", "3"))
 
 QUERIES = (
     "q_find_all_bench", "q_find_all_license", "q_find_all_waf_pages", "q_find_all_words", "q_find_all_mixed_lengths", "q_no_progressive",
@@ -61,11 +61,12 @@ def main() -> None:
     docs = spark.read.parquet(f"{SF_DIR}/documents.parquet").select("text")
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] / 1e6
     rates = {}
-    for label, catalog, engines in (("bench", matcher.BENCH, ENGINES), ("mixed", matcher.MIXED, ENGINES[:2])):
+    for label, catalog in (("bench", matcher.BENCH), ("mixed", matcher.MIXED), ("words", matcher.WORDS)):
         patterns = PatternSet.of(matcher._cat(spark, SF_DIR, catalog))
-        for name, options in engines:
+        for name, options in ENGINES:
             if time.perf_counter() - began_all > BUDGET:
-                break
+                rates[f"{label}:{name}"] = "not run: out of time"
+                continue
             plan = scan.build_engine(patterns, name.split("_full")[0].split("_banded")[0], **options)
             took = timed(lambda p=plan: scan.count_hits(docs, p, "text").collect())
             rates[f"{label}:{name}"] = {"min": round(min(took), 3), "mean": round(sum(took) / len(took), 3), "max": round(max(took), 3), "mb_s": round(size / min(took), 1)}
