@@ -7,7 +7,7 @@ Five values make a band; documents that share a band meet in its bucket.
 1. One narrow pass writes per row: set size, digest of the set, band keys.
 2. Rows with equal digests are one class (exact copies never meet in a bucket).
 3. In each bucket the classes are held against one centre, not against each other; links
-   are confirmed on the full sets. Buckets whose classes are then in one component are
+   are confirmed on the full sets (of 64-bit shingle hashes). Buckets whose classes are then in one component are
    done. In the rest, classes that share too few shingles with all others together are
    settled without a comparison. A second centre, the least edited class of each bucket,
    goes over what is left. Last come all pairs of one bucket that still are in different
@@ -329,6 +329,9 @@ def _grouped(docs: DataFrame, width: int, percent: int, keyed: bool) -> DataFram
     sets = scratch.stash(
         _full_sets(texts, width).join(wanted.select("cls", "digest"), "digest").select("cls", "hashes")
     )
+    if sets.count() > wanted.count():  # rows that repeat a doc_id and its text: one set a class
+        repeated, sets = sets, scratch.stash(sets.groupBy("cls").agg(F.first("hashes").alias("hashes")))
+        scratch.drop(repeated)
 
     components = scratch.stash(connected_components(scratch.stash(_confirmed(first, sets, percent)), scratch))
     rest = scratch.stash(_mixed(_able(scratch.stash(_mixed(buckets, components)), sets, percent), components))

@@ -25,7 +25,8 @@ RULES = (
     ("block", "net/es/"),
     ("block", "net/fr/"),
 )
-BUCKETS, GRAMS = 1 << 14, (3, 4, 5)
+BUCKETS, GRAMS = 1 << 15, (3, 4, 5)
+LABELLED = 20_000
 
 # The small labelled url table: hosts and paths are put together from these words.
 UNWANTED = (
@@ -74,6 +75,17 @@ class Rules:
         return best
 
 
+def labelled_rows(labelled: DataFrame) -> list[tuple[str, str, int]]:
+    """(host, path, 1 for unwanted) of a labelled url table with columns url and unwanted.
+
+    Urls without ``://`` and null labels are left out; of tables beyond ``LABELLED`` rows a
+    fixed sample by hash is taken.
+    """
+    some = labelled.select("url", F.col("unwanted").cast("int").alias("unwanted")).dropna().orderBy(F.xxhash64("url"), "url", "unwanted").limit(LABELLED)
+    rows = [(*split_url(r["url"]), r["unwanted"]) for r in some.collect()]
+    return [r for r in rows if r[0] or r[1]]
+
+
 def seed_urls() -> list[tuple[str, str, int]]:
     """(host, path, 1 for unwanted) rows of the labelled table, a few hundred."""
     rows = []
@@ -88,17 +100,18 @@ def seed_urls() -> list[tuple[str, str, int]]:
 
 
 def features(host: str, path: str) -> np.ndarray:
-    """Buckets of the distinct n-grams of the host's own labels and of the path's words."""
+    """Buckets of the distinct n-grams of the whole host and of the path, digits as one sign."""
     found = set()
-    name = "^" + re.sub(r"\.[^.]*\.[^.]*\Z", "", host) + "$"
-    for tag, text in (("h", name), ("p", re.sub(r"\d+", "0", path))):
+    for tag, text in (("h", "^" + re.sub(r"\d+", "0", host) + "$"), ("p", re.sub(r"\d+", "0", path))):
         for n in GRAMS:
             found.update(tag + text[k : k + n] for k in range(max(0, len(text) - n + 1)))
     return np.array(sorted({zlib.crc32(x.encode("utf-8", "surrogatepass")) % BUCKETS for x in found}), dtype=np.int64)
 
 
 def train(rows: list[tuple[str, str, int]], *, rounds: int = 300, rate: float = 0.5, ridge: float = 1e-3) -> np.ndarray:
-    """Weights of the logistic regression, the last one is the bias (full-batch AdaGrad)."""
+    """Weights of the logistic regression, the last one is the bias (full-batch AdaGrad); all zero without rows."""
+    if not rows:
+        return np.zeros(BUCKETS + 1)
     sets = [features(h, p) for h, p, _ in rows]
     y = np.array([label for *_, label in rows], dtype=float)
     owner = np.repeat(np.arange(len(rows)), [len(s) for s in sets])
@@ -124,18 +137,20 @@ def judge_urls(
     pages: DataFrame,
     *,
     rules: Iterable[tuple[str, str]] = RULES,
-    labelled: list[tuple[str, str, int]] | None = None,
+    labelled: DataFrame | list[tuple[str, str, int]] | None = None,
     threshold: float = 0.8,
 ) -> DataFrame:
     """page_id, host, path, rule, verdict and the model's score of every row of ``pages``.
 
-    ``rule`` is null where none fits and the model decides (block at ``threshold`` or
+    ``labelled`` is a small table of labelled urls (see ``labelled_rows``), or its rows;
+    without it the model learns from ``seed_urls``. ``rule`` is null where none fits and the model decides (block at ``threshold`` or
     more). Null urls and urls without ``://`` have empty host and path and are judged by
     the model, which allows them. Repeated rows are judged alike; other columns are not
     read; an empty table gives an empty result.
     """
     table = Rules(list(rules))
-    weights = train(labelled if labelled is not None else seed_urls())
+    rows = seed_urls() if labelled is None else labelled_rows(labelled) if isinstance(labelled, DataFrame) else labelled
+    weights = train(rows)
     shared = pages.sparkSession.sparkContext.broadcast(weights)
 
     def run(batches):
