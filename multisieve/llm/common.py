@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 CHECKPOINT_KEY = "spark.checkpoint.dir"
 
@@ -14,6 +15,22 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+#: A key with more than this part of all rows is hot; fewer than the inverse of it can be.
+HOT_PART = 1 / 1000
+
+
+def join_facts(rows: DataFrame, facts: DataFrame, key: list[str], rows_of: str, total: int) -> DataFrame:
+    """``rows`` with the columns of ``facts``, which has one row a key and in ``rows_of`` how many rows have it.
+
+    The fewer than 1,000 facts of hot keys are broadcast, so no hot key is dealt to one
+    task; the others are joined as the optimizer sees fit. Keys must not be null.
+    """
+    least = max(1, int(total * HOT_PART))
+    hot = F.broadcast(facts.filter(F.col(rows_of) > least))
+    cold = facts.filter(F.col(rows_of) <= least)
+    return rows.join(hot, key).unionByName(rows.join(F.broadcast(hot.select(*key)), key, "left_anti").join(cold, key))
+
+
 class Scratch:
     """Parquet tables in the folder that driver and executors share.
 
@@ -25,6 +42,8 @@ class Scratch:
     def __init__(self, spark: SparkSession):
         base = spark.conf.get(CHECKPOINT_KEY, None) or spark.sparkContext.getConf().get(CHECKPOINT_KEY)
         if not base:
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError(f"{CHECKPOINT_KEY} must name a folder that driver and executors share")
             base = "file://" + tempfile.mkdtemp(prefix="multisieve-")
         self.spark = spark
         self.root = f"{base.rstrip('/')}/multisieve-{uuid.uuid4().hex}"

@@ -11,6 +11,7 @@ candidate becomes a span (kind ``live``) only where its value looks live.
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import math
 import re
@@ -19,10 +20,11 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from multisieve.llm.common import Scratch
+from multisieve.llm.common import Scratch, join_facts
 
 KINDS = ("assign", "access", "hex", "live")
 MAX_OWNERS = 3
+MAX_REPOSITORIES = 6
 
 # Fixed patterns of the base kinds and of known key formats.
 ASSIGN = re.compile(
@@ -104,6 +106,18 @@ def key_blocks(text: str) -> list[tuple[int, int, str]]:
     return found
 
 
+def _merged(spans: list[tuple[int, int]]) -> tuple[list[int], list[int]]:
+    """Starts and ends of the stretches that the spans cover, in order."""
+    starts, ends = [], []
+    for s, e in sorted(spans):
+        if ends and s <= ends[-1]:
+            ends[-1] = max(ends[-1], e)
+        else:
+            starts.append(s)
+            ends.append(e)
+    return starts, ends
+
+
 def further_spans(text: str, taken: list[tuple[str, int, int, str]]) -> list[tuple[str, int, int, str]]:
     """Candidates: whole private keys, then known key formats and mixed tokens outside the spans so far."""
     found, busy = [], [(s, e) for _, s, e, _ in taken]
@@ -116,15 +130,19 @@ def further_spans(text: str, taken: list[tuple[str, int, int, str]]) -> list[tup
     if _ANY_DIGIT.search(text):
         searches.append((MIXED, True))
     for pattern, judged in searches:
+        starts, ends = _merged(busy)
+        fresh = []
         for m in pattern.finditer(text):
             value = m[0]
             if judged and not (
                 any(c.isdigit() for c in value) and any(c.isalpha() for c in value) and entropy(value) >= MIN_ENTROPY
             ):
                 continue
-            if all(e <= m.start() or m.end() <= s for s, e in busy):
-                busy.append(m.span())
-                found.append(("live", *m.span(), value))
+            at = bisect.bisect_right(starts, m.start())
+            if (at == 0 or ends[at - 1] <= m.start()) and (at == len(starts) or m.end() <= starts[at]):
+                fresh.append(("live", *m.span(), value))
+        found += fresh
+        busy += [(s, e) for _, s, e, _ in fresh]
     return sorted(found, key=lambda x: x[1])
 
 
@@ -172,16 +190,16 @@ def find_candidates(docs: DataFrame, repository: Column, owner: Column) -> DataF
 
 
 def ownership(candidates: DataFrame) -> DataFrame:
-    """value -> distinct repositories and owners over the whole corpus.
+    """value -> distinct repositories and owners, and uses, over the whole corpus.
 
     Each step keeps at most one row per key and task before its shuffle, so a value that a
     third of all documents carry costs no more than any other.
     """
     seen = candidates.select("value", F.coalesce("repository", F.lit("")).alias("repository"), F.coalesce("owner", F.lit("")).alias("owner"))
     return (
-        seen.groupBy("value", "owner", "repository").agg(F.lit(1).alias("one"))
-        .groupBy("value", "owner").agg(F.count("one").alias("r"))
-        .groupBy("value").agg(F.sum("r").alias("n_repositories"), F.count("owner").alias("n_owners"))
+        seen.groupBy("value", "owner", "repository").agg(F.count(F.lit(1)).alias("uses"))
+        .groupBy("value", "owner").agg(F.count(F.lit(1)).alias("r"), F.sum("uses").alias("uses"))
+        .groupBy("value").agg(F.sum("r").alias("n_repositories"), F.count("owner").alias("n_owners"), F.sum("uses").alias("n_uses"))
     )
 
 
@@ -197,26 +215,39 @@ def _text_of(spans: Column) -> Column:
 
 
 def scan_secrets(
-    docs: DataFrame, *, repository: str = "source", owner: str = "source", max_owners: int = MAX_OWNERS
+    docs: DataFrame,
+    *,
+    repository: str | Column | None = None,
+    owner: str | Column = "source",
+    max_owners: int = MAX_OWNERS,
+    max_repositories: int = MAX_REPOSITORIES,
 ) -> DataFrame:
     """Secrets of every row of ``docs``.
 
-    Returns doc_id, n_assign, n_access, n_hex, base_sha256, spans (text), n_live and
+    A candidate is live-looking when at most ``max_owners`` owners and at most
+    ``max_repositories`` repositories hold its value, else it is a copied example. An owner
+    is a source; its texts of one language stand for a repository where no other column is
+    named. Returns doc_id, n_assign, n_access, n_hex, base_sha256, spans (text), n_live and
     n_example (candidates of either sort, base ones included) and accepted (the spans as an
     array) and text_key (a hash of the text). Null and empty texts have no spans; a null owner or repository counts as one
     more owner or repository. Repeated rows are scanned each on its own. An empty table
     gives an empty result; other columns are not read.
     """
     scratch = Scratch(docs.sparkSession)
+    column = lambda x: F.col(x) if isinstance(x, str) else x
+    if repository is None:
+        repository = F.concat_ws("/", column(owner), "lang") if "lang" in docs.columns else owner
     found = scratch.stash(
-        find_candidates(docs, F.col(repository), F.col(owner)).withColumn("row", F.monotonically_increasing_id())
+        find_candidates(docs, column(repository), column(owner)).withColumn("row", F.monotonically_increasing_id())
     )
     spans = found.filter(F.size("found") > 0).select("row", "repository", "owner", F.explode("found").alias("x")).select(
         "row", "repository", "owner", "x.*"
     )
+    owned = scratch.stash(ownership(spans))
+    total = owned.agg(F.sum("n_uses")).first()[0] or 0
     judged = (
-        spans.join(scratch.stash(ownership(spans)), "value")
-        .withColumn("is_live", F.col("n_owners") <= max_owners)
+        join_facts(spans, owned, ["value"], "n_uses", total)
+        .withColumn("is_live", (F.col("n_owners") <= max_owners) & (F.col("n_repositories") <= max_repositories))
         .withColumn("stays", (F.col("kind") != "live") | F.col("is_live"))
     )
     span = F.struct("kind", "start", "stop")
