@@ -15,13 +15,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from multisieve.llm.common import Scratch
+from multisieve.llm.common import Scratch, join_facts
 
 TREES = 8
 LEAF_ROWS = 200
 FIT_ROWS = 40_000
 VISIT = 0.18
-QUERY_BLOCK = 20_000
+QUERY_BLOCK = 10_000  # queries broadcast at once, each with 8 bytes a component and a bit a leaf
+RANK_BLOCK = 256  # queries whose leaves are ranked at once, in 8 bytes a leaf
 
 
 class Forest:
@@ -66,7 +67,10 @@ class Forest:
         return out + np.arange(self.trees) * self.leaves
 
     def visits(self, q: np.ndarray, part: float) -> np.ndarray:
-        """(queries, leaves) booleans: the best ``part`` of all trees' leaves by shared priority."""
+        """(queries, leaves) bits, packed: the best ``part`` of all trees' leaves by shared priority."""
+        return np.concatenate([self._visits(q[a : a + RANK_BLOCK], part) for a in range(0, max(1, len(q)), RANK_BLOCK)])
+
+    def _visits(self, q: np.ndarray, part: float) -> np.ndarray:
         ranked = []
         for t in range(self.trees):
             margin = np.full((len(q), 1), np.inf)
@@ -78,7 +82,7 @@ class Forest:
         keep = min(priority.shape[1], max(self.trees, int(np.ceil(part * priority.shape[1]))))
         out = np.zeros(priority.shape, dtype=bool)
         np.put_along_axis(out, np.argpartition(-priority, keep - 1, axis=1)[:, :keep], True, axis=1)
-        return out
+        return np.packbits(out, axis=1)
 
 
 def _vectors(column: pa.Array, dim: int) -> np.ndarray:
@@ -145,21 +149,34 @@ def nearest(
         classes.select("cls", "v").mapInArrow(deal, "leaf long, cls long, v array<double>").repartition(parts, "leaf").sortWithinPartitions("leaf")
     )
     queries = valid.filter(is_query)
-    asked = scratch.stash(queries.groupBy("v").agg(F.min("id").alias("ask")))
+
+    def rank(batches):
+        for batch in batches:
+            bits = shared.value.visits(_vectors(batch.column(1), dim), visit)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([x.tobytes() for x in bits], pa.binary())], ["ask", "v", "visits"])
+
+    asked = scratch.stash(
+        queries.groupBy("v").agg(F.min("id").alias("ask")).select("ask", "v").mapInArrow(rank, "ask long, v array<double>, visits binary")
+    )
     blocks = max(1, -(-asked.count() // query_block))
     found = None
     for b in range(blocks):
-        mine = asked.filter(F.pmod(F.xxhash64("ask"), F.lit(blocks)) == b).select("ask", "v").toArrow()
+        mine = asked.filter(F.pmod(F.xxhash64("ask"), F.lit(blocks)) == b).select("ask", "v", "visits").toArrow()
         if not mine.num_rows:
             continue
-        some = _search(dealt, mine.column(0).to_numpy(), _vectors(mine.column(1).combine_chunks(), dim), shared, visit, k + 1, dim)
+        bits = np.frombuffer(b"".join(mine.column(2).to_pylist()), dtype=np.uint8).reshape(mine.num_rows, -1)
+        some = _search(dealt, mine.column(0).to_numpy(), _vectors(mine.column(1).combine_chunks(), dim), bits, k + 1, dim)
         found = some if found is None else found.union(some)
     if found is None:
         return spark.createDataFrame([], schema)
     best = Window.partitionBy("ask").orderBy(F.desc("score"), "cls")
     top = found.distinct().withColumn("n", F.row_number().over(best)).filter(F.col("n") <= k + 1).drop("n")
     hits = top.join(classes.select("cls", "ids"), "cls").select("ask", "score", F.explode("ids").alias("vec_id"))
-    asks = queries.join(asked, "v").select("ask", F.col("id").alias("query_id"))
+    # Queries of one vector share its answers; a vector that many rows have is not dealt to one task.
+    same = queries.groupBy("v").agg(F.count(F.lit(1)).alias("n"))
+    sizes = scratch.stash(asked.select("ask", "v").join(same, "v"))
+    total = sizes.agg(F.sum("n")).first()[0] or 0
+    asks = join_facts(queries, sizes, ["v"], "n", total).select("ask", F.col("id").alias("query_id"))
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return (
         asks.distinct()
@@ -171,13 +188,12 @@ def nearest(
     )
 
 
-def _search(dealt: DataFrame, ids: np.ndarray, q: np.ndarray, forest, visit: float, keep: int, dim: int) -> DataFrame:
+def _search(dealt: DataFrame, ids: np.ndarray, q: np.ndarray, bits: np.ndarray, keep: int, dim: int) -> DataFrame:
     """Best ``keep`` classes of each query within each partition of the dealt rows."""
-    asked = dealt.sparkSession.sparkContext.broadcast((ids, q))
+    asked = dealt.sparkSession.sparkContext.broadcast((ids, q, bits))
 
     def run(batches):
-        ask, qs = asked.value
-        visiting = forest.value.visits(qs, visit)
+        ask, qs, visiting = asked.value
         floor = np.full(len(qs), -np.inf)
         pool: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         held = 0
@@ -202,7 +218,7 @@ def _search(dealt: DataFrame, ids: np.ndarray, q: np.ndarray, forest, visit: flo
             leaves, cls, x = batch.column(0).to_numpy(), batch.column(1).to_numpy(), _vectors(batch.column(2), dim)
             starts = np.flatnonzero(np.concatenate([[True], leaves[1:] != leaves[:-1]])) if len(leaves) else []
             for s, e in zip(starts, [*starts[1:], len(leaves)], strict=True):
-                who = np.flatnonzero(visiting[:, leaves[s]])
+                who = np.flatnonzero(visiting[:, leaves[s] >> 3] >> (7 - (leaves[s] & 7)) & 1)
                 for a in range(0, len(who), 4096):
                     some = who[a : a + 4096]
                     rough = qs[some] @ x[s:e].T
