@@ -10,6 +10,7 @@ class Sparse:
 
     def __init__(self, owner: np.ndarray, feature: np.ndarray, rows: int, width: int):
         self.owner, self.feature, self.rows, self.width = owner, feature, rows, width
+        self.scale: np.ndarray | None = None  # factor of each row's features, 1 where not given
 
     @classmethod
     def of(cls, lists: list[np.ndarray], width: int) -> Sparse:
@@ -29,10 +30,11 @@ class Sparse:
         return Sparse(self.owner[at >= 0], at[at >= 0], self.rows, len(chosen))
 
     def dot(self, w: np.ndarray) -> np.ndarray:
-        return np.bincount(self.owner, w[self.feature], self.rows)
+        z = np.bincount(self.owner, w[self.feature], self.rows)
+        return z if self.scale is None else z * self.scale
 
     def back(self, r: np.ndarray) -> np.ndarray:
-        return np.bincount(self.feature, r[self.owner], self.width)
+        return np.bincount(self.feature, (r if self.scale is None else r * self.scale)[self.owner], self.width)
 
 
 def sigmoid(z: np.ndarray) -> np.ndarray:

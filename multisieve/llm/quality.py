@@ -1,6 +1,7 @@
 """Document quality by a classifier shrunk through a site hierarchy.
 
-A linear model over a few text measures gives each document's own evidence. Hosts and the
+A linear model over hashed words and a few text measures gives each document's own evidence,
+calibrated so that labelled documents get the label rate on average. Hosts and the
 paths below them add theirs: the expected share of good documents of a path is shrunk
 towards its host's, the host's towards the corpus's, each with a prior strength estimated
 from how much the groups differ (method of moments). A document's own evidence is left out
@@ -12,21 +13,25 @@ sample of labelled rows.
 from __future__ import annotations
 
 import re
+import zlib
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from multisieve.llm.common import Scratch
-from multisieve.llm.linear import Sparse, fit, sigmoid
+from multisieve.llm.common import Scratch, join_facts
+from multisieve.llm.linear import Sparse, fit, informative, sigmoid
 
-SAMPLE = 20_000
+SAMPLE = 10_000
+BUCKETS, FEATURES = 1 << 17, 4000
 SITE_WEIGHT = 0.5
 _SYMBOL = re.compile(r"[^\w\s]")
 _UPPER = re.compile(r"[A-ZÀ-ÖØ-Þ]")
 _MARKS = re.compile(r"[#$%&*|~^<>{}\[\]\\=+@]")
 MEASURES = 8
+_LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 
 
 def measures(text: str) -> list[float]:
@@ -48,27 +53,72 @@ def measures(text: str) -> list[float]:
     ]
 
 
-def fit_evidence(docs: DataFrame, labels: DataFrame, good: Column, sample: int) -> tuple[np.ndarray, float]:
-    """Weights and bias of the document classifier."""
+def word_features(text: str) -> np.ndarray:
+    """Buckets of the distinct words and word pairs of a whole text, A-Z lower-cased."""
+    words = text.encode("utf-8", "surrogatepass").translate(_LOWER).split()
+    found = set(words)
+    found.update(a + b" " + b for a, b in zip(words, words[1:], strict=False))
+    return np.fromiter({zlib.crc32(w) % BUCKETS for w in found}, dtype=np.int64)
+
+
+@dataclass
+class Evidence:
+    """Weights of the document classifier; ``shift`` moves scores to the label rate."""
+
+    chosen: np.ndarray
+    words: np.ndarray
+    measures: np.ndarray
+    bias: float
+    shift: float
+
+    def score(self, text: str) -> float:
+        f = word_features(text)
+        place = np.minimum(np.searchsorted(self.chosen, f), max(0, len(self.chosen) - 1))
+        known = place[self.chosen[place] == f] if len(self.chosen) else place[:0]
+        z = self.words[known].sum() / np.sqrt(max(1, len(known))) + np.dot(self.measures, measures(text))
+        return float(sigmoid(np.array([z + self.bias + self.shift]))[0])
+
+
+def fit_evidence(docs: DataFrame, labels: DataFrame, good: Column, sample: int) -> Evidence:
+    """The document classifier, fitted on at most ``sample`` labelled rows, half of each sort."""
     marks = labels.select(F.col("doc_id").cast("long").alias("doc_id"), good.cast("int").alias("good")).dropna()
     half = [marks.filter(F.col("good") == g).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample // 2) for g in (0, 1)]
 
     def run(batches):
         for batch in batches:
-            rows = [measures(t or "") for t in batch.column(2).to_pylist()]
+            texts = [t or "" for t in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(1), pa.array(rows, pa.list_(pa.float64()))], ["doc_id", "good", "x"]
-            )
+                [
+                    batch.column(0), batch.column(1), pa.array([measures(t) for t in texts], pa.list_(pa.float64())),
+                    pa.array([np.sort(word_features(t)).astype(np.int32) for t in texts], pa.list_(pa.int32())),
+                ],
+                ["doc_id", "good", "x", "f"],
+            )
 
     chosen = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(half[0].union(half[1])), "doc_id").select("doc_id", "good", "text")
-    got = chosen.mapInArrow(run, "doc_id long, good int, x array<double>").toArrow()
+    got = chosen.mapInArrow(run, "doc_id long, good int, x array<double>, f array<int>").toArrow()
+    none = np.zeros(0, np.int64)
     if not got.num_rows:
-        return np.zeros(MEASURES), 0.0
-    order = np.argsort(got.column(0).to_numpy(), kind="stable")
+        return Evidence(none, np.zeros(0), np.zeros(MEASURES), 0.0, 0.0)
+    order = np.lexsort((got.column(1).to_numpy(), got.column(0).to_numpy()))
     x = got.column(2).combine_chunks().flatten().to_numpy().reshape(-1, MEASURES)[order]
     y = got.column(1).to_numpy()[order].astype(float)
-    _, v, b = fit(Sparse.of([np.zeros(0, np.int64)] * len(y), 1), x, y, rounds=600, rate=0.6, ridge=0.1)
-    return v, b
+    lists = got.column(3).combine_chunks().take(pa.array(order))
+    every = Sparse(np.repeat(np.arange(len(y)), np.diff(lists.offsets.to_numpy())), lists.flatten().to_numpy().astype(np.int64), len(y), BUCKETS)
+    kept = informative(every, y, FEATURES)
+    some = every.only(kept)
+    scale = 1 / np.sqrt(np.maximum(1, np.bincount(some.owner, minlength=len(y))))
+    some.scale = scale
+    w, v, b = fit(some, x, y, rounds=300, rate=0.6, ridge=0.3)
+    z = some.dot(w) + x @ v + b
+    rate = marks.agg(F.avg("good")).first()[0]
+    # The sample is balanced and the labels are not: each row counts as its sort's part of the labels.
+    part = np.where(y > 0, rate / max(y.mean(), 1e-9), (1 - rate) / max(1 - y.mean(), 1e-9))
+    low, high = -20.0, 20.0
+    for _ in range(50):
+        shift = (low + high) / 2
+        low, high = (shift, high) if np.average(sigmoid(z + shift), weights=part) < rate else (low, shift)
+    return Evidence(kept, w, v, b, shift)
 
 
 def _strength(groups: DataFrame, mean: Column, prior: Column, n: Column) -> float:
@@ -100,12 +150,13 @@ def score_quality(
     rows the text says nothing (0.5). Repeated rows are judged alike up to what they leave
     out of their site. An empty table gives an empty result; other columns are not read.
     """
-    v, b = fit_evidence(docs, labels, F.col("quality") == 1 if good is None else good, sample)
+    evidence = docs.sparkSession.sparkContext.broadcast(fit_evidence(docs, labels, F.col("quality") == 1 if good is None else good, sample))
 
     def run(batches):
         for batch in batches:
-            x = np.array([measures(t or "") for t in batch.column(3).to_pylist()]).reshape(-1, MEASURES)
-            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(3)), pa.array(sigmoid(x @ v + b))], ["doc_id", "host", "path", "p_text"])
+            judge = evidence.value
+            scores = [judge.score(t or "") for t in batch.column(3).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(3)), pa.array(scores, pa.float64())], ["doc_id", "host", "path", "p_text"])
 
     scratch = Scratch(docs.sparkSession)
     scored = scratch.stash(
@@ -130,7 +181,7 @@ def score_quality(
     path_share = (F.col("ps") - own + path_strength * F.col("host_share")) / (F.col("pn") - 1 + path_strength)
     logit = _logit(own) + SITE_WEIGHT * (_logit(F.col("path_share")) - _logit(F.lit(prior)))
     return (
-        scored.join(both, ["host", "path"])
+        join_facts(scored, both, ["host", "path"], "pn", int(whole["n"] or 0))
         .withColumn("host_share", host_share)
         .withColumn("path_share", path_share)
         .withColumn("quality", 1 / (1 + F.exp(-logit)))
