@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from multisieve.llm import ann, htmltext, linear, mixing, quality, toxicity, urlfilter
-from multisieve.llm.common import Scratch, load
+from multisieve.llm.common import Scratch, join_facts, load
 
 RULES = {"com/": "allow", "example.com/en/": "block", "www.example.com/en/": "allow", "net/es/": "block", "net/fr/": "block"}
 
@@ -51,6 +51,43 @@ def test_url_model_on_held_out_words():
     assert sum(right) / len(right) > 0.9
 
 
+UNSEEN_GOOD = "kitchen geology hospital gallery painting dentist airport bridge chess pottery fishing choir river bakery".split()
+VARIANTS = "casinos pokerstars bestpills lotteries cheaploans replicas torrents jackpots betting24 spamfarm pharmacy24 slotsfun".split()
+
+
+def test_url_model_on_words_it_has_not_seen(spark):
+    weights = urlfilter.train(urlfilter.seed_urls())
+    known = {w for w in (*urlfilter.WANTED, *urlfilter.UNWANTED)}
+    assert not known & {*UNSEEN_GOOD, *VARIANTS}
+    shapes = ("{}.example.org", "www.{}.net", "{}.org")
+    good = [urlfilter.score(weights, s.format(w), "/about/") < 0.8 for w in UNSEEN_GOOD for s in shapes]
+    bad = [urlfilter.score(weights, s.format(w), "/") >= 0.8 for w in VARIANTS for s in shapes]
+    assert sum(good) / len(good) >= 0.9 and sum(bad) / len(bad) >= 0.9
+    both = [urlfilter.score(weights, h, "/") >= 0.8 for h in ("casino-win.org", "www.casino-win.org")]
+    assert both == [True, True]
+
+
+def test_url_model_learns_from_a_table(spark):
+    pages = spark.createDataFrame([(1, "http://zebra-park.org/a"), (2, "http://lemon-tart.org/a"), (3, None)], "page_id long, url string")
+    table = spark.createDataFrame(
+        [(f"http://zebra{k}.org/", 1) for k in range(20)] + [(f"http://lemon{k}.org/", 0) for k in range(20)] + [(None, 1), ("http://x.org/", None)], "url string, unwanted int"
+    )
+    got = {r["page_id"]: r["verdict"] for r in urlfilter.judge_urls(pages, labelled=table).collect()}
+    assert got == {1: "block", 2: "allow", 3: "allow"}
+    assert {r["verdict"] for r in urlfilter.judge_urls(pages, labelled=table.limit(0)).collect()} == {"allow"}
+
+
+def test_recall_and_answers_with_clashing_columns_and_repeated_ids(spark):
+    rows = [(k // 2, [float(k % 7), 1.0, float(k % 3)], "x", 1) for k in range(80)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, leaf string, ask int")
+    got = ann.nearest(df, is_query=F.pmod("id", F.lit(20)) == 0, k=5).collect()
+    assert {r["query_id"] for r in got} == {0, 20}
+    for q in (0, 20):
+        mine = sorted((r["rank"], r["score"]) for r in got if r["query_id"] == q)
+        assert [r for r, _ in mine] == list(range(1, len(mine) + 1)) and [s for _, s in mine] == sorted((s for _, s in mine), reverse=True)
+        assert q not in {r["vec_id"] for r in got if r["query_id"] == q}
+
+
 def brute_nearest(rows, k):
     ok = {i: np.array(v, float) for i, v in rows if v is not None and all(x is not None and np.isfinite(x) for x in v) and any(v)}
     out = {}
@@ -247,6 +284,56 @@ def test_quality_keeps_good_and_shrinks_sites(spark):
     assert quality.score_quality(docs, labels.limit(0)).count() == 404
 
 
+def test_quality_shrinkage_against_plain_sums(spark):
+    rnd = random.Random(8)
+    rows = [(k % 50, " ".join(rnd.choice(["fine", "text", "$$", "buy", "now!"]) for _ in range(rnd.randint(0, 20))), rnd.choice(["a", "b", "c", None]), rnd.choice(["x", "y", None])) for k in range(120)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, lang string")
+    labels = spark.createDataFrame([(k, k % 2) for k in range(30)], "doc_id long, quality int")
+    got = quality.score_quality(docs, labels).collect()
+    assert len(got) == len(rows)
+    # Strengths follow from three rows' shares; then every row must agree with plain sums.
+    site = {k: (h or "", p or "") for k, (_, _, h, p) in enumerate(rows)}
+    ps = [r["p_text"] for r in sorted(got, key=lambda r: r["doc_id"])]
+    prior = sum(ps) / len(ps)
+    texts = {}
+    for r in got:
+        texts.setdefault(r["doc_id"], []).append(r)
+    judge = quality.fit_evidence(docs, labels, F.col("quality") == 1, quality.SAMPLE)
+    own = [judge.score(t) for _, t, _, _ in rows]
+    assert sorted(map(float, own)) == pytest.approx(sorted(ps))
+    hs, hn, qs, qn = {}, {}, {}, {}
+    for k, x in enumerate(own):
+        h, p = site[k]
+        hs[h], hn[h] = hs.get(h, 0) + x, hn.get(h, 0) + 1
+        qs[h, p], qn[h, p] = qs.get((h, p), 0) + x, qn.get((h, p), 0) + 1
+
+    def strength(groups):
+        some = [(m, q, n) for m, q, n in groups if n > 1]
+        n = sum(x for *_, x in some)
+        within = sum(x * q * (1 - q) for _, q, x in some) / n
+        between = max(sum(x * (m - q) ** 2 for m, q, x in some) / n - within / (n / len(some)), 1e-6)
+        return min(1e4, max(1.0, within / between - 1))
+
+    a = strength([(hs[h] / hn[h], prior, hn[h]) for h in hs])
+    b = strength([(qs[g] / qn[g], (hs[g[0]] + a * prior) / (hn[g[0]] + a), qn[g]) for g in qs])
+    want = []
+    for k, x in enumerate(own):
+        h, p = site[k]
+        host = (hs[h] - x + a * prior) / (hn[h] - 1 + a)
+        want.append((rows[k][0], host, (qs[h, p] - x + b * host) / (qn[h, p] - 1 + b)))
+    got = sorted((r["doc_id"], r["host_share"], r["path_share"]) for r in got)
+    assert np.array(got) == pytest.approx(np.array(sorted(want)), abs=1e-9)
+
+
+@pytest.mark.parametrize("hot", [0.9, 0.0])
+def test_facts_reach_every_row_whether_hot_or_not(spark, hot):
+    rows = spark.range(3000).select(F.when(F.rand(1) < hot, F.lit(0)).otherwise(F.pmod("id", F.lit(1700))).alias("k"), F.col("id"))
+    facts = rows.groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.max("id").alias("last"))
+    got = join_facts(rows, facts, ["k"], "n", 3000)
+    want = rows.join(facts, "k").select(*got.columns)
+    assert got.count() == 3000 and got.exceptAll(want).count() == 0
+
+
 def test_dedup_stage_keeps_one_row_of_each_group(spark):
     def words(tag, *edits):
         w = [f"{tag}{k}" for k in range(120)]
