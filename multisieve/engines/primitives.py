@@ -5,6 +5,7 @@ from __future__ import annotations
 import numpy as np
 
 from multisieve.engines.bloom import _powers
+from multisieve.engines.lanes import Lanes
 from multisieve.plans.bitmap import WindowBitmap, windows_of
 
 
@@ -48,3 +49,14 @@ def bloom_probe(buf: np.ndarray, table: np.ndarray, window: int = 8, hashes: int
     for k in range(hashes):
         ok &= table[((rolled >> np.uint64(13 * k + 7)) % np.uint64(len(table))).astype(np.int64)] > 0
     return int(ok.sum())
+
+
+def transition_walk(buf: np.ndarray, table: np.ndarray, states: int) -> int:
+    """Visits of states other than the root in a walk of a full transition table, one read a byte."""
+    lanes = Lanes(np.array([0, len(buf)]), 0)
+    state = np.zeros(len(lanes.row), dtype=np.int64)
+    seen = 0
+    for t, alive in lanes.steps():
+        state[:alive] = table[state[:alive] << 8 | buf[lanes.start[:alive] + t]]
+        seen += int(np.count_nonzero(state[:alive]))
+    return seen

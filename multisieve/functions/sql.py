@@ -1,18 +1,17 @@
-"""SQL functions of a plan: scalar any and ids, a list of hits for LATERAL, a table function, a bitmap aggregate."""
+"""SQL functions of a plan: scalar any and ids, a list of hits for LATERAL, a table function; window bitmaps by group."""
 
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from multisieve.operators.scan import expand, flatten
 
 
 def register(spark: SparkSession, plan, prefix: str = "sieve") -> None:
-    """Register <prefix>_any(text), <prefix>_ids(text), <prefix>_hits(text), <prefix>_bitmap(text), table <prefix>_table(text)."""
+    """Register <prefix>_any(text), <prefix>_ids(text), <prefix>_hits(text) and table <prefix>_table(text)."""
     shared = spark.sparkContext.broadcast(plan)
 
     @F.arrow_udf("boolean")
@@ -45,18 +44,9 @@ def register(spark: SparkSession, plan, prefix: str = "sieve") -> None:
                 for k in range(len(pid)):
                     yield int(pid[k]), int(start[k]), int(size[k])
 
-    @F.pandas_udf("binary")
-    def bitmap(text: pd.Series) -> bytes:
-        table = np.zeros(1 << 16, dtype=np.uint8)
-        for t in text:
-            raw = np.frombuffer((t or "").encode(), dtype=np.uint8).astype(np.uint16)
-            table[(raw[:-1] << 8) | raw[1:]] = 1
-        return np.packbits(table).tobytes()
-
     spark.udf.register(f"{prefix}_any", any_)
     spark.udf.register(f"{prefix}_ids", ids)
     spark.udf.register(f"{prefix}_hits", hits)
-    spark.udf.register(f"{prefix}_bitmap", bitmap)
     spark.udtf.register(f"{prefix}_table", Table)
 
 
@@ -73,3 +63,38 @@ def any_of(text: Column | str, literals: list[str], spark: SparkSession) -> Colu
         return pa.array(out)
 
     return hit(text)
+
+
+HALF = 1 << 15  # positions of one of Spark's bitmaps
+
+
+def window_bitmaps(df: DataFrame, by: str, text: str) -> DataFrame:
+    """by, half (0 or 1), bits: which two-byte windows the group's texts hold.
+
+    Each task makes one bitmap a group and batch; they are merged by the native aggregate
+    bitmap_or_agg, partially before the shuffle. Windows stay within a row.
+    """
+
+    def run(batches):
+        for batch in batches:
+            groups = batch.column(0).dictionary_encode()
+            number = groups.indices.fill_null(len(groups.dictionary)).to_numpy(zero_copy_only=False).astype(np.int64)
+            buf, offs = flatten(batch.column(1))
+            first, last = int(offs[0]), int(offs[-1])
+            if last - first < 2:
+                continue
+            part = buf[first:last].astype(np.int64)
+            inside = np.ones(len(part), dtype=bool)
+            inside[offs[1:][np.diff(offs) > 0] - first - 1] = False
+            owner = np.repeat(number, np.diff(offs))
+            code = np.unique((owner[:-1] << 16 | part[:-1] << 8 | part[1:])[inside[:-1]])
+            for half in np.unique(code // HALF):
+                marks = np.zeros(HALF, dtype=np.uint8)
+                marks[code[code // HALF == half] % HALF] = 1
+                g = int(half) >> 1
+                value = groups.dictionary[g : g + 1] if g < len(groups.dictionary) else pa.nulls(1, groups.dictionary.type)
+                yield pa.RecordBatch.from_arrays([value, pa.array([int(half) & 1], pa.int32()), pa.array([np.packbits(marks, bitorder="little").tobytes()], pa.binary())], [by, "half", "bits"])
+
+    kind = df.schema[by].dataType.simpleString()
+    made = df.select(F.col(f"`{by}`"), F.col(f"`{text}`").alias("scanned_text")).mapInArrow(run, f"`{by}` {kind}, half int, bits binary")
+    return made.groupBy(by, "half").agg(F.bitmap_or_agg("bits").alias("bits"))

@@ -4,13 +4,14 @@ from __future__ import annotations
 
 import re
 from collections.abc import Sequence
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from multisieve.operators.scan import find_all, flagged, flatten, matches_any, pattern_sets
+from multisieve.operators.scan import expand, find_all, flagged, flatten, matches_any, pattern_sets
 from multisieve.plans.sieve import SievePlan
 
 #: A rule table larger than this many rows is not broadcast.
@@ -24,24 +25,52 @@ def _small(df: DataFrame, rows: int | None) -> DataFrame:
 def detect(
     docs: DataFrame, text: str, key: str, rules: Sequence[tuple[int, Sequence[int], str | None, str | None]], plan: SievePlan, group: str | None = None
 ) -> DataFrame:
-    """(key, rule_id) alerts.
+    """(key, rule_id) alerts, one a row of ``docs`` and rule.
 
     A rule is (id, needed pattern ids, regex or None, group or None). Its strings are the
-    prefilter: only rows with all of them, in the rule's group, meet its regex.
+    prefilter: only rows with all of them, in the rule's group, meet its regex. One narrow
+    pass counts the strings met by row and rule; text goes on only where a regex asks for it.
     """
     spark = docs.sparkSession
-    needs = spark.createDataFrame([(r, p, len(set(n)), g) for r, n, _, g in rules for p in set(n)], "rule_id long, pid long, need int, rule_group string")
-    rest = spark.createDataFrame([(r, x) for r, _, x, _ in rules], "rule_id long, regex string")
-    keep = [key] + ([group] if group else [])
-    found = find_all(docs, plan, text, keep).select(*keep, "pid").distinct()
-    met = found.join(_small(needs, len(rules) * 8), "pid")
-    if group:
-        met = met.filter(F.col("rule_group").isNull() | (F.col("rule_group") == F.col(group)))
-    whole = met.groupBy(key, "rule_id", "need").agg(F.count(F.lit(1)).alias("got")).filter("got = need").select(key, "rule_id")
-    open_ = whole.join(_small(rest, len(rules)), "rule_id")
-    plain = open_.filter("regex is null").select(key, "rule_id")
-    checked = open_.filter("regex is not null").join(docs.select(key, text), key).filter(F.expr(f"`{text}` rlike regex")).select(key, "rule_id")
-    return plain.union(checked)
+    needs = [sorted(set(n)) for _, n, _, _ in rules]
+    pairs = sorted((p, k) for k, n in enumerate(needs) for p in n)
+    table = {
+        "pid": np.array([p for p, _ in pairs], dtype=np.int64), "rule": np.array([k for _, k in pairs], dtype=np.int64),
+        "need": np.array([len(n) for n in needs], dtype=np.int64), "id": np.array([r[0] for r in rules], dtype=np.int64),
+        "regex": np.array([r[2] is not None for r in rules], dtype=bool), "group": np.array([r[3] for r in rules] + [None], dtype=object)[:-1],
+    }
+    shared = spark.sparkContext.broadcast((plan, table))
+
+    def run(batches):
+        plan, t = shared.value
+        many = max(1, len(t["id"]))
+        for batch in batches:
+            row, _, entry = plan.scan(*flatten(batch.column(1)))
+            row, _, pid, _ = expand(plan.patterns, row, row, entry)
+            row, pid = np.unique(np.column_stack([row, pid]), axis=0).T if len(row) else (row, pid)
+            low, high = np.searchsorted(t["pid"], pid, side="left"), np.searchsorted(t["pid"], pid, side="right")
+            n = high - low
+            at = np.repeat(low, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+            met, got = np.unique(np.repeat(row, n) * many + t["rule"][at], return_counts=True)
+            row, rule = met // many, met % many
+            full = got == t["need"][rule]
+            if group:
+                tags = np.array(batch.column(2).to_pylist(), dtype=object)
+                full &= (t["group"][rule] == None) | (t["group"][rule] == tags[row])  # noqa: E711
+            row, rule = row[full], rule[full]
+            for a in range(0, len(row), 10_000):
+                z = slice(a, a + 10_000)
+                asked = batch.column(1).take(pa.array(row[z], mask=~t["regex"][rule[z]]))
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row[z])), pa.array(t["id"][rule[z]]), asked], [key, "rule_id", "rule_text"])
+
+    kind = {c: docs.schema[c].dataType.simpleString() for c in (key, text)}
+    columns = [F.col(f"`{key}`"), F.col(f"`{text}`").alias("scanned_text"), *([F.col(f"`{group}`").cast("string").alias("scanned_group")] if group else [])]
+    met = docs.select(*columns).mapInArrow(run, f"`{key}` {kind[key]}, rule_id long, rule_text {kind[text]}")
+    regexes = [(r, x) for r, _, x, _ in rules if x is not None]
+    if not regexes:
+        return met.select(key, "rule_id")
+    rest = spark.createDataFrame(regexes, "rule_id long, regex string")
+    return met.join(_small(rest, len(regexes)), "rule_id", "left").filter("regex is null or rule_text rlike regex").select(key, "rule_id")
 
 
 def firewall(pages: DataFrame, plan: SievePlan, request: str = "url", response: str = "html", keep: Sequence[str] = ("page_id",)) -> DataFrame:
@@ -70,18 +99,32 @@ def firewall(pages: DataFrame, plan: SievePlan, request: str = "url", response:
 
 
 def classify_hosts(pages: DataFrame, hosts: DataFrame, key: str = "page_id", url: str = "url") -> DataFrame:
-    """key, host, app: the longest known name that the host field holds decides; null where none."""
-    field = pages.select(key, F.regexp_extract(F.coalesce(url, F.lit("")), "https?://([^/]+)", 1).alias("host"))
-    plan = SievePlan.compile(hosts.select("pid", F.col("pat")))
-    found = pattern_sets(field, plan, "host", [key, "host"])
-    named = hosts.select("pid", F.col("pat"), F.col("app"))
-    best = (
-        found.select(key, "host", F.explode("pids").alias("pid"))
-        .join(_small(named, len(plan.patterns)), "pid")
-        .groupBy(key)
-        .agg(F.min_by("app", F.struct(-F.length("pat"), F.col("pat"))).alias("app"))
+    """key, host, app: the longest known name that the host is, or is a subdomain of, decides; null where none.
+
+    The names and the host field each get a dot in front, so a name begins at a label border.
+    """
+    raw = F.regexp_extract(F.coalesce(url, F.lit("")), "https?://([^/]+)", 1)
+    plan = SievePlan.compile(hosts.select("pid", F.concat(F.lit("."), "pat").alias("pat")))
+    shared = pages.sparkSession.sparkContext.broadcast(plan)
+
+    def run(batches):
+        plan = shared.value
+        for batch in batches:
+            buf, offs = flatten(batch.column(2))
+            row, start, entry = plan.scan(buf, offs)
+            at_end = start + plan.patterns.lengths[entry] == np.diff(offs)[row]
+            row, start, entry = row[at_end], start[at_end], entry[at_end]
+            order = np.lexsort((start, row))
+            row, first = np.unique(row[order], return_index=True)
+            pids = np.zeros(batch.num_rows, dtype=np.int64)
+            known = np.zeros(batch.num_rows, dtype=bool)
+            pids[row], known[row] = plan.patterns.pid_flat[plan.patterns.pid_starts[entry[order][first]]], True
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(pids, mask=~known)], [key, "host", "pid"])
+
+    found = pages.select(key, raw.alias("host"), F.concat(F.lit("."), raw).alias("dotted")).mapInArrow(
+        run, f"`{key}` {pages.schema[key].dataType.simpleString()}, host string, pid long"
     )
-    return field.join(best, key, "left").select(key, "host", "app")
+    return found.join(_small(hosts.select("pid", "app"), len(plan.patterns)), "pid", "left").select(key, "host", "app")
 
 
 def scan_signatures(docs: DataFrame, text: str, key: str, signatures: Sequence[tuple[int, Sequence[bytes | str], int]], *, width: int = 3) -> DataFrame:
@@ -93,8 +136,9 @@ def scan_signatures(docs: DataFrame, text: str, key: str, signatures: Sequence[t
     pieces = [(s, k, p, gap) for s, ps, gap in signatures for k, p in enumerate(ps)]
     plan = SievePlan.compile([(i, p) for i, (_, _, p, _) in enumerate(pieces)], SievePlan.compile([(0, "x")]).config.with_(width=width))
     spark = docs.sparkSession
+    parts = {s: len(ps) for s, ps, _ in signatures}
     named = spark.createDataFrame(
-        [(i, s, k, gap, len(dict((a, b) for a, b, _ in signatures)[s])) for i, (s, k, _, gap) in enumerate(pieces)], "pid long, sig_id long, k int, gap int, pieces int"
+        [(i, s, k, gap, parts[s]) for i, (s, k, _, gap) in enumerate(pieces)], "pid long, sig_id long, k int, gap int, pieces int"
     )
     found = find_all(docs, plan, text, [key]).join(_small(named, len(pieces)), "pid").withColumn("stop", F.col("start") + F.col("len"))
     done = found.filter("k = 0 and pieces = 1").select(key, "sig_id")
@@ -137,23 +181,23 @@ def required_literal(regex: str) -> str | None:
 
 
 def regex_with_prefilter(docs: DataFrame, text: str, key: str, rules: Sequence[tuple[int, str]]) -> DataFrame:
-    """(key, rule_id) of the regexes that match; each runs only on rows with its literal."""
-    spark = docs.sparkSession
+    """(key, rule_id) of the regexes that match; each runs only on rows with its literal.
+
+    Regexes without a literal run on every row. A row's text is held against its rules in
+    place and never copied for them.
+    """
     literals = {r: required_literal(x) for r, x in rules}
-    table = spark.createDataFrame(list(rules), "rule_id long, regex string")
-    fast = [(r, x) for r, x in literals.items() if x]
+    table = F.create_map(*(F.lit(x) for r, regex in rules for x in (int(r), regex)))
+    fast = [(int(r), x) for r, x in literals.items() if x]
+    slow = F.array(*(F.lit(int(r)).cast("long") for r, x in literals.items() if not x)).cast("array<long>")
+    met = lambda ids: F.filter(ids, lambda r: F.regexp_like(F.col(text), F.element_at(table, r.cast("int"))))
     parts = []
     if fast:
         found = pattern_sets(docs, SievePlan.compile(fast), text, [key, text], "rule_ids")
-        parts.append(found.select(key, text, F.explode("rule_ids").alias("rule_id")).join(F.broadcast(table), "rule_id"))
-    slow = table.filter(F.col("rule_id").isin([r for r, x in literals.items() if not x]))
-    if len(fast) < len(rules):
-        parts.append(docs.select(key, text).join(F.broadcast(slow)).select("rule_id", key, text, "regex"))
-    out = None
-    for p in parts:
-        hit = p.filter(F.expr(f"`{text}` rlike regex")).select(key, "rule_id")
-        out = hit if out is None else out.union(hit)
-    return out
+        parts.append(found.select(key, F.explode(met(F.col("rule_ids"))).alias("rule_id")))
+    if len(fast) < len(literals):
+        parts.append(docs.filter(F.col(text).isNotNull()).select(key, F.explode(met(slow)).alias("rule_id")))
+    return reduce(DataFrame.union, parts) if parts else docs.select(key, F.lit(0).cast("long").alias("rule_id")).limit(0)
 
 
 def regex_scan(docs: DataFrame, text: str, key: str, regexes: Sequence[str]) -> DataFrame:

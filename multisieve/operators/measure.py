@@ -5,11 +5,16 @@ from __future__ import annotations
 import time
 from collections.abc import Sequence
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from multisieve.operators.scan import build_engine, count_hits, find_all, traffic_histogram
+from multisieve.engines import primitives
+from multisieve.engines.automaton import LAYOUTS, Automaton
+from multisieve.operators.scan import build_engine, count_hits, find_all, flatten, traffic_histogram
 from multisieve.patterns import PatternSet
+from multisieve.plans.bitmap import WindowBitmap
 from multisieve.plans.sieve import SieveConfig, SievePlan
 from multisieve.plans.tiers import TierSpec
 
@@ -24,6 +29,80 @@ def footprint_rows(spark: SparkSession, patterns: PatternSet, engines: Sequence[
     return spark.createDataFrame(rows, "engine string, part string, bytes long, share double")
 
 
+def numbered_patterns(patterns: DataFrame) -> list[tuple[int, str]]:
+    """(pid, pat) of a catalog in the order of pid; the first k of them are a smaller set."""
+    return sorted((r["pid"], r["pat"]) for r in patterns.select("pid", "pat").collect())
+
+
+def build_rows(spark: SparkSession, patterns: list[tuple[int, str]], sizes: Sequence[int], limits: dict[str, int]) -> DataFrame:
+    """engine, patterns, seconds, bytes: time to build each engine for the first k patterns, and its size.
+
+    ``limits`` names the engines, each with the largest set it is built for.
+    """
+    rows = []
+    for k in sorted({min(k, len(patterns)) for k in sizes}):
+        some = PatternSet.of(patterns[:k])
+        for name, most in limits.items():
+            if k <= most:
+                began = time.perf_counter()
+                plan = build_engine(some, name)
+                rows.append((name, k, time.perf_counter() - began, int(sum(plan.footprint().values()))))
+    return spark.createDataFrame(rows, "engine string, patterns long, seconds double, bytes long")
+
+
+def footprint_sweep(spark: SparkSession, patterns: list[tuple[int, str]], sizes: Sequence[int]) -> DataFrame:
+    """patterns, engine, layout, bytes: the sieve against every layout of the automaton."""
+    rows = []
+    for k in sorted({min(k, len(patterns)) for k in sizes}):
+        some = PatternSet.of(patterns[:k])
+        for width in (1, 2, 3):
+            rows.append((k, "sieve", f"width {width}", int(sum(SievePlan.compile(some, SieveConfig(width=width)).footprint().values()))))
+        for layout in LAYOUTS:
+            rows.append((k, "automaton", layout, int(sum(Automaton.build(some, layout=layout).footprint().values()))))
+    return spark.createDataFrame(rows, "patterns long, engine string, layout string, bytes long")
+
+
+def primitive_rows(df: DataFrame, text: str, patterns: PatternSet, skips: Sequence[int] = (0, 1, 2, 3, 4)) -> DataFrame:
+    """primitive, table_bytes, bytes, reads, passes, seconds, mb_s of the probing primitives, each over all rows.
+
+    A window bitmap against a two-bit table, walks that skip, a small Bloom filter of two
+    rolling hashes, and a walk of state transitions. Seconds are those of the tasks.
+    """
+    bitmap = WindowBitmap.from_fragments(((r[:2], bool(n)) for r, n in zip(patterns.raw, patterns.nocase, strict=True)), 2)
+    two_bit = bitmap.table | 2
+    machine = Automaton.build(patterns).machines[0][1]
+    bloom = np.zeros(1 << 16, dtype=np.uint8)
+    bloom[np.random.default_rng(1).integers(0, 1 << 16, bitmap.bits)] = 1
+    runs = {
+        "bitmap": (8192, lambda buf: (len(buf), primitives.bitmap_probe(buf, bitmap))),
+        "two_bit_table": (16384, lambda buf: (len(buf), primitives.two_bit_probe(buf, two_bit))),
+        "bloom_two_hashes": (8192, lambda buf: (2 * len(buf), primitives.bloom_probe(buf, bloom))),
+        "transitions": (machine.nbytes, lambda buf: (len(buf), primitives.transition_walk(buf, machine.table, machine.states))),
+    }
+    for k in skips:
+        runs[f"skip_{k}"] = (16384, lambda buf, table=np.full(1 << 16, k): (primitives.skip_walk(buf, table), 0))
+    shared = df.sparkSession.sparkContext.broadcast((bitmap, two_bit, bloom, machine))
+
+    def run(batches):
+        shared.value  # the tables travel once an executor
+        for batch in batches:
+            buf, offs = flatten(batch.column(0))
+            buf = np.ascontiguousarray(buf[int(offs[0]) : int(offs[-1])])
+            rows = []
+            for name, (size, walk) in runs.items():
+                began = time.perf_counter()
+                reads, passes = walk(buf)
+                rows.append((name, size, len(buf), reads, passes, time.perf_counter() - began))
+            yield pa.RecordBatch.from_pylist(
+                [dict(zip(("primitive", "table_bytes", "bytes", "reads", "passes", "seconds"), r, strict=True)) for r in rows],
+                schema=pa.schema([("primitive", pa.string()), *((c, pa.int64()) for c in ("table_bytes", "bytes", "reads", "passes")), ("seconds", pa.float64())]),
+            )
+
+    parts = df.select(text).mapInArrow(run, "primitive string, table_bytes long, bytes long, reads long, passes long, seconds double")
+    sums = [F.sum(c).alias(c) for c in ("bytes", "reads", "passes", "seconds")]
+    return parts.groupBy("primitive", "table_bytes").agg(*sums).withColumn("mb_s", F.try_divide(F.col("bytes") / 1e6, "seconds"))
+
+
 def bitmap_rows(spark: SparkSession, plan: SievePlan) -> DataFrame:
     """Bits set in each bitmap, with the pass rate expected on uniform input."""
     return spark.createDataFrame(

@@ -34,9 +34,17 @@ class WindowBitmap:
 
     @classmethod
     def from_fragments(cls, fragments: Iterable[tuple[bytes, bool]], width: int = 2) -> WindowBitmap:
-        out = cls(width)
+        out, plain = cls(width), []
         for fragment, nocase in fragments:
-            out.add(fragment, nocase)
+            if nocase or len(fragment) < width:
+                out.add(fragment, nocase)
+            else:
+                plain.append(fragment)
+        columns = np.frombuffer(b"".join(plain), dtype=np.uint8).reshape(-1, width)
+        value = np.zeros(len(columns), dtype=np.int64)
+        for k in range(width):
+            value = value << 8 | columns[:, k]
+        out.table[value] = 1
         return out
 
     @property

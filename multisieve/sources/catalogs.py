@@ -101,6 +101,14 @@ def fragments(dialect: str, k: int, mix: str) -> str:
     return _numbered(f"SELECT DISTINCT f FROM ({cut}) c", "f", k)
 
 
+def long_fragments(dialect: str, k: int, per_text: int = 60) -> str:
+    """Pieces of 9 to 32 bytes of ASCII texts: signatures."""
+    h = lambda tag: call(dialect, "hash", f"'{tag}' || doc_id || ':' || j")
+    rows = f"SELECT doc_id, text, {call(dialect, 'numbers', str(per_text - 1))} AS j FROM documents WHERE {call(dialect, 'bytes', 'text')} = length(text) AND length(text) >= 80"
+    cut = f"SELECT substr(text, cast({h('o')} % (length(text) - 40) AS int) + 1, cast(9 + {h('l')} % 24 AS int)) AS f FROM ({rows}) r"
+    return _numbered(f"SELECT DISTINCT f FROM ({cut}) c", "f", k)
+
+
 def many_hosts(dialect: str, k: int) -> str:
     """The hosts of the pages, and made-up ones up to ``k`` names."""
     made = f"SELECT cast(i AS bigint) AS pid, 'www.made' || i || '.test' AS pat FROM (SELECT {call(dialect, 'numbers', str(k - 1))} AS i) n"

@@ -68,12 +68,15 @@ def _unpack(raw: bytes) -> dict[int, list[bytes]]:
     return out
 
 
-def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, timeout_ms: int | None = 600_000, repeats: bool = False) -> DataFrame:
+def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, timeout_ms: int | None = 600_000, repeats: bool = False, most_waiting: int = 1 << 24) -> DataFrame:
     """flow, pid, start (byte in the flow), len over a stream of packets.
 
-    State per flow is the last bytes a match may begin in, and packets that came early; a
-    flow that is silent for ``timeout_ms`` gives up its gaps and is forgotten. Without a
-    timeout packets behind a gap wait on; ``find_all_available`` takes them at the end.
+    State per flow is the last bytes a match may begin in, its place, and packets that came
+    early. A flow that is silent for ``timeout_ms`` gives up its gaps and goes on from there
+    (so does one first seen in its middle); silent once more with nothing waiting, it is
+    forgotten. Waiting packets of more than ``most_waiting`` bytes are taken without their
+    gaps. Without a timeout packets behind a gap wait on; ``find_all_available`` takes them
+    at the end.
     A packet without a number counts as last.
     """
     shared = packets.sparkSession.sparkContext.broadcast(plan)
@@ -89,8 +92,12 @@ def find_all_stream(packets: DataFrame, plan, flow: str, seq: str, text: str, ti
         got = []
         for frame in frames:
             got += [(int(s), t.encode() if isinstance(t, str) else bytes(t or b"")) for s, t in zip(frame["flow_seq"], frame["flow_text"], strict=True)]
+        idle = state.hasTimedOut and not (old and old[3])
         new, found = flow_step(shared.value, old, sorted(got, key=lambda x: x[0]), flush=state.hasTimedOut, repeats=repeats)
-        if state.hasTimedOut:
+        if sum(len(x) for bodies in new[3].values() for x in bodies) > most_waiting:
+            new, more = flow_step(shared.value, new, [], flush=True, repeats=repeats)
+            found += more
+        if idle:
             state.remove()
         else:
             state.update((new[0], new[1], new[2], _pack(new[3])))
@@ -121,8 +128,7 @@ def find_all_available(packets: DataFrame, plan, flow: str, seq: str, text: str,
     """
     spark: SparkSession = packets.sparkSession
     found = find_all_stream(packets, plan, flow, seq, text, timeout_ms=None, repeats=True)
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    path = f"{(base or 'file://' + tempfile.mkdtemp(prefix='multisieve-')).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    path = shared_folder(spark, name)
     now = run_available(found, name, checkpoint=path)
     state = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}/state/0")
     if not state.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(state):
@@ -141,13 +147,34 @@ def find_all_available(packets: DataFrame, plan, flow: str, seq: str, text: str,
     return now.union(left.mapInPandas(flush, found.schema))
 
 
+def shared_folder(spark: SparkSession, name: str) -> str:
+    """A fresh folder that driver and executors share; a local one only on a single machine."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+        base = "file://" + tempfile.mkdtemp(prefix="multisieve-")
+    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
 def run_available(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Run a stream over what is there and return the sink as a table."""
+    """Run a stream over what is there; its rows are written by batch and read back.
+
+    In mode complete the last batch holds the whole result. Nothing passes the driver.
+    """
     spark: SparkSession = stream.sparkSession
-    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    query = (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
-    query.awaitTermination()
-    return spark.table(name)
+    path = shared_folder(spark, name)
+    done: list[int] = []
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows/{number}")
+        done.append(number)
+
+    options = stream.writeStream.foreachBatch(write).outputMode(mode).trigger(availableNow=True)
+    options.option("checkpointLocation", checkpoint or f"{path}/checkpoint").start().awaitTermination()
+    read = done[-1:] if mode == "complete" else done
+    schema = stream.schema
+    return spark.read.schema(schema).parquet(*(f"{path}/rows/{n}" for n in read)) if read else spark.createDataFrame([], schema)
 
 
 def for_each_batch(stream: DataFrame, path: str, checkpoint: str):
