@@ -20,10 +20,11 @@ part of the longer text and of the Dice likeness that the sketches show.
 from __future__ import annotations
 
 import hashlib
+import math
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from multisieve.llm.shingles import mix
@@ -149,23 +150,35 @@ RESULT = (
 )
 
 
+def _cuts_from(cuts: list[int], value: Column) -> Column:
+    """How many of the sorted ``cuts`` are no smaller than ``value``: 0 for the highest ids.
+
+    The cuts stand in rows of about the square root of their number; one row is picked by
+    its largest cut, so neither the expression nor the work grows with the cuts themselves.
+    """
+    if not cuts:
+        return F.lit(0)
+    width = max(1, math.isqrt(len(cuts)))
+    rows = [cuts[k : k + width] for k in range(0, len(cuts), width)]
+    numbers = lambda x: F.split(x, ",").cast("array<bigint>")
+    tops = numbers(F.lit(",".join(str(r[-1]) for r in rows)))
+    whole = F.split(F.lit(";".join(",".join(map(str, r)) for r in rows)), ";")
+    above = F.size(F.filter(tops, lambda t: t < value))  # rows that lie below the value
+    inside = F.when(above >= len(rows), 0).otherwise(F.size(F.filter(numbers(F.get(whole, above)), lambda c: c < value)))
+    return (F.lit(len(cuts)) - F.least(above * width + inside, F.lit(len(cuts)))).cast("int")
+
+
 def _with_next(docs: DataFrame, blocks: int) -> DataFrame:
     """Rows dealt into blocks of neighbouring doc_id, each block followed by the next one's first row.
 
     Only doc_id is read to find the block limits and each block's first row; the texts are
-    shuffled once.
+    shuffled once. Rows of one doc_id share a block.
     """
     spark = docs.sparkSession
     ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"))
     cuts = ids.agg(F.percentile_approx("doc_id", [k / blocks for k in range(1, blocks)], 20 * blocks)).first()[0]
     cuts = sorted(set(cuts or []))
-    block = F.lit(len(cuts))  # the highest ids come first: block 0
-    for k, cut in enumerate(cuts):
-        block = F.when(F.col("doc_id") <= cut, F.lit(len(cuts) - k)) if k == 0 else block.when(
-            F.col("doc_id") <= cut, F.lit(len(cuts) - k)
-        )
-    block = (block.otherwise(F.lit(0)) if cuts else F.lit(0)).cast("int")
-    block = F.when(F.col("doc_id").isNull(), F.lit(len(cuts) + 1)).otherwise(block)
+    block = F.when(F.col("doc_id").isNull(), F.lit(len(cuts) + 1)).otherwise(_cuts_from(cuts, F.col("doc_id")))
     heads = ids.groupBy(block.alias("block")).agg(F.max("doc_id").alias("head")).orderBy("block").collect()
     follows = {}  # block -> the block whose tail takes this block's head
     for k, row in enumerate(heads):
@@ -191,7 +204,7 @@ def fingerprint_neighbours(docs: DataFrame, *, blocks: int | None = None) -> Dat
     gives an empty result; other columns are not read.
     """
     spark = docs.sparkSession
-    blocks = blocks or max(8, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
+    blocks = blocks or max(8, 16 * int(spark.conf.get("spark.sql.shuffle.partitions")))
     dealt = _with_next(docs, blocks).repartition("block").sortWithinPartitions(
         "block", "ghost", F.col("doc_id").desc_nulls_last(), "text"
     )
