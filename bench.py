@@ -14,6 +14,7 @@ HERE = os.path.dirname(os.path.abspath(__file__))
 sys.path.insert(0, HERE)
 os.environ["PYTHONPATH"] = HERE + os.pathsep + os.environ.get("PYTHONPATH", "")
 
+import pyarrow as pa  # noqa: E402
 from pyspark.sql import SparkSession  # noqa: E402
 from pyspark.sql import functions as F  # noqa: E402
 
@@ -31,7 +32,7 @@ QUERIES = (
     "q_hits_per_pattern", "q_ids_alerts", "q_waf_verdicts", "q_av_scan", "q_regex_prefilter",
 )
 ENGINES = (
-    ("sieve", {}), ("automaton_full", {"layout": "full"}), ("automaton_banded", {"layout": "banded"}), ("block_shift", {}), ("qgram", {}), ("bloom", {}),
+    ("sieve", {}), ("automaton_full", {"layout": "full"}), ("bloom", {}), ("automaton_banded", {"layout": "banded"}), ("block_shift", {}), ("qgram", {}),
 )
 
 
@@ -44,6 +45,18 @@ def timed(f) -> list[float]:
     return took
 
 
+def kernel_rate(docs, plan) -> float:
+    """MB/s of one core over the first 16 MB of texts, without Spark; best of RUNS."""
+    column, size = [], 0
+    for row in docs.filter("text is not null").limit(8_000).toLocalIterator():
+        column.append(row[0])
+        size += len(row[0])
+        if size > 16_000_000:
+            break
+    buf, offs = scan.flatten(pa.array(column))
+    return round(float(offs[-1]) / 1e6 / min(timed(lambda: plan.scan(buf, offs))), 1)
+
+
 def main() -> None:
     spark = (
         SparkSession.builder.master(f"local[{CPUS}]").appName("bench").config("spark.sql.shuffle.partitions", CPUS)
@@ -61,20 +74,21 @@ def main() -> None:
     docs = spark.read.parquet(f"{SF_DIR}/documents.parquet").select("text")
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] / 1e6
     rates = {}
-    for label, catalog in (("bench", matcher.BENCH), ("mixed", matcher.MIXED), ("words", matcher.WORDS)):
-        patterns = PatternSet.of(matcher._cat(spark, SF_DIR, catalog))
-        for name, options in ENGINES:
+    sets = {n: PatternSet.of(matcher._cat(spark, SF_DIR, c)) for n, c in (("bench", matcher.BENCH), ("mixed", matcher.MIXED), ("words", matcher.WORDS))}
+    for name, options in ENGINES:
+        for label, patterns in sets.items():
             if time.perf_counter() - began_all > BUDGET:
                 rates[f"{label}:{name}"] = "not run: out of time"
                 continue
             plan = scan.build_engine(patterns, name.split("_full")[0].split("_banded")[0], **options)
             took = timed(lambda p=plan: scan.count_hits(docs, p, "text").collect())
             rates[f"{label}:{name}"] = {"min": round(min(took), 3), "mean": round(sum(took) / len(took), 3), "max": round(max(took), 3), "mb_s": round(size / min(took), 1)}
+    kernels = {f"{label}:{name}": kernel_rate(docs, scan.build_engine(patterns, name)) for name in ("sieve", "automaton") for label, patterns in sets.items()}
     print(
         json.dumps(
             {
                 "metric": "headline_queries_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds,
-                "sf": os.path.basename(SF_DIR.rstrip("/")), "runs": RUNS, "documents_mb": round(size, 1), "engines": rates,
+                "sf": os.path.basename(SF_DIR.rstrip("/")), "runs": RUNS, "documents_mb": round(size, 1), "engines": rates, "kernel_mb_s": kernels,
             }
         )
     )
