@@ -7,7 +7,9 @@ from pyspark.sql import functions as F
 
 import __spark_entry__
 from multisieve import queries as Q
+from multisieve.functions.sql import window_bitmaps
 from multisieve.operators import apps, measure, relational, scan
+from multisieve.patterns import PatternSet
 from multisieve.plans.sieve import SieveConfig, SievePlan
 from multisieve.sources import catalogs, workloads
 from multisieve.streaming import flows
@@ -199,3 +201,58 @@ def test_flow_run_over_nothing(spark, tmp_path):
     (tmp_path / "in").mkdir()
     stream = spark.readStream.schema("conv_id long, turn long, text string").parquet(str(tmp_path / "in"))
     assert flows.find_all_available(stream, SievePlan.compile(["a"]), "conv_id", "turn", "text", "nothing").count() == 0
+
+
+def test_flow_goes_on_after_a_gap_and_from_its_middle():
+    plan = SievePlan.compile([(1, "needle")])
+    state, found = flows.flow_step(plan, None, [(57, b"..need"), (58, b"le..")])
+    assert not found and state[3]
+    state, found = flows.flow_step(plan, state, [], flush=True)
+    assert found == [(1, 2, 6)] and state[2] == 59 and not state[3]
+    state, found = flows.flow_step(plan, state, [(59, b"a needle")])
+    assert found == [(1, 12, 6)]
+
+
+def test_hosts_count_at_label_borders(spark):
+    pages = spark.createDataFrame(
+        [(1, "http://example.com/"), (2, "http://a.example.com/x"), (3, "http://notexample.com/"), (4, "http://example.com.evil.org/"), (5, None), (6, "http://deep.a.example.com")],
+        "page_id long, url string",
+    )
+    hosts = spark.createDataFrame([(1, "example.com", "plain"), (2, "a.example.com", "deeper")], "pid long, pat string, app string")
+    got = {r["page_id"]: r["app"] for r in apps.classify_hosts(pages, hosts).collect()}
+    assert got == {1: "plain", 2: "deeper", 3: None, 4: None, 5: None, 6: "deeper"}
+
+
+def test_detect_with_repeated_keys_nulls_and_groups(spark):
+    docs = spark.createDataFrame([(1, "ab cd 12", "x"), (1, "ab", "x"), (2, None, "x"), (3, "ab cd", "y"), (None, "ab cd 7", None)], "k long, text string, g string")
+    plan = SievePlan.compile([(0, "ab"), (1, "cd")])
+    rules = [(10, [0], None, None), (11, [0, 1], None, "x"), (12, [1, 0, 1], "[0-9]", None)]
+    got = sorted(map(tuple, apps.detect(docs, "text", "k", rules, plan, group="g").collect()), key=str)
+    assert got == sorted([(1, 10), (1, 10), (3, 10), (None, 10), (1, 11), (1, 12), (None, 12)], key=str)
+
+
+def test_window_bitmaps_equal_plain_sets(spark):
+    rows = [("a", "hello"), ("a", "he"), ("b", "x"), (None, "zé"), ("c", None), ("b", "")]
+    df = spark.createDataFrame(rows, "g string, text string")
+    want = {}
+    for g, t in rows:
+        raw = (t or "").encode()
+        for k in range(len(raw) - 1):
+            want.setdefault(g, set()).add(raw[k : k + 2])
+    got = {}
+    for r in window_bitmaps(df, "g", "text").collect():
+        for i in range(8 * len(r["bits"])):
+            if r["bits"][i >> 3] >> (i & 7) & 1:
+                got.setdefault(r["g"], set()).add((r["half"] * 32768 + i).to_bytes(2, "big"))
+    assert got == want
+
+
+def test_primitives_and_build_rows(spark):
+    docs = spark.createDataFrame([("needle in hay needle" * 2000,), (None,)], "text string")
+    patterns = PatternSet.of([(0, "needle"), (1, "hay")])
+    rows = {r["primitive"]: r for r in measure.primitive_rows(docs, "text", patterns).collect()}
+    assert rows["bitmap"]["passes"] == rows["two_bit_table"]["passes"] == 6000 and rows["bitmap"]["reads"] == 40_000
+    assert rows["skip_0"]["reads"] > rows["skip_1"]["reads"] > rows["skip_4"]["reads"]
+    assert rows["transitions"]["passes"] >= 30_000
+    built = measure.build_rows(spark, [(0, "needle"), (1, "hay")], (1, 2, 5), {"sieve": 5, "automaton": 1}).collect()
+    assert sorted((r["engine"], r["patterns"]) for r in built) == [("automaton", 1), ("sieve", 1), ("sieve", 2)]
