@@ -185,7 +185,7 @@ class SievePlan:
         return {
             "initial": size(self.initial),
             "progressive": sum(sum(size(b) for _, b in t.tails) + (size(t.bitmap) if t.bitmap else 32) for t in self.tiers),
-            "tables": sum(t.lookup.nbytes + sum(x.nbytes + (size(b) if b else 0) for _, b, x in (t.sub.parts if t.sub else [])) for t in self.tables),
+            "tables": sum(t.lookup.nbytes + (t.sub.nbytes if t.sub else 0) for t in self.tables),
             "strings": len(self.patterns.blob) + self.patterns.starts.nbytes + self.patterns.pid_flat.nbytes,
         }
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 
 from multisieve.patterns import FOLD, PatternSet
-from multisieve.plans.bitmap import WindowBitmap, gather, where
+from multisieve.plans.bitmap import gather, where
 
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -84,29 +84,91 @@ def rest_key(bucket: np.ndarray, rest: np.ndarray, size: int) -> np.ndarray:
     return (bucket.astype(np.uint64) * _MIX ^ rest if size else bucket.astype(np.uint64)) * _MIX
 
 
+class BucketMarks:
+    """A window bitmap for each crowded bucket and sub-tier, probed together.
+
+    An entry's bits are the sub-tiers that have a string with these two bytes in this bucket.
+    Few buckets have their tables one after another. Beyond ``DIRECT`` the pairs of bucket and
+    window share a table by hash: none is lost, and a few pass that no string has.
+    """
+
+    DIRECT = 64
+
+    def __init__(self, buckets: np.ndarray, windows: np.ndarray, bits: np.ndarray, count: int):
+        self.shift = None
+        size = count << 16
+        if count > self.DIRECT:
+            power = int(np.clip(np.ceil(np.log2(16 * len(buckets))), 22, 26))
+            self.shift, size = np.uint64(64 - power), 1 << power
+        self.table = np.zeros(size, dtype=np.uint8)
+        np.bitwise_or.at(self.table, self._places(buckets, windows), bits.astype(np.uint8))
+        self.sub_tiers = int(np.bitwise_or.reduce(bits, initial=0)).bit_count()
+
+    def _places(self, buckets: np.ndarray, windows: np.ndarray) -> np.ndarray:
+        place = buckets.astype(np.uint64) << np.uint64(16) | windows
+        return (place if self.shift is None else place * _MIX >> self.shift).astype(np.uint32)
+
+    def probe(self, buckets: np.ndarray, windows: np.ndarray) -> np.ndarray:
+        return gather(self.table, self._places(buckets, windows))
+
+    @property
+    def nbytes(self) -> int:
+        return len(self.table) * self.sub_tiers // 8
+
+
 class SubSieve:
     """Second stage for the crowded buckets of one tier.
 
     Entries are tiered again by what remains behind the key: nothing, 1, 2-3, 4-7, 8 or
-    more bytes. Each sub-tier has a bitmap over the first two bytes of the remainder and a
-    table keyed by bucket and the first bytes of the remainder.
+    more bytes. Each bucket has its own bitmaps over the first two bytes of the remainder and,
+    for longer sub-tiers, over two later pairs; what passes is looked up by bucket and the
+    first bytes of the remainder.
     """
 
     EDGES = (0, 1, 2, 4, 8)
+    OFFSETS = (0, 2, 6)
 
     def __init__(self, patterns: PatternSet, entries: np.ndarray, buckets: np.ndarray, key_len: int, folded: list[bytes]):
+        self.key_len = key_len
+        which = np.searchsorted(np.array(self.EDGES), patterns.lengths[entries] - key_len, side="right") - 1
+        shortest, rest = np.array(self.EDGES)[which], keys_of([folded[e][key_len : key_len + 8] for e in entries], 8)
         self.parts = []
-        rest = patterns.lengths[entries] - key_len
-        which = np.searchsorted(np.array(self.EDGES), rest, side="right") - 1
         for k, size in enumerate(self.EDGES):
-            mine, own = entries[which == k], buckets[which == k]
-            if not len(mine):
-                continue
-            keys = rest_key(own, keys_of([folded[e][key_len:] for e in mine], size), size)
-            bitmap = WindowBitmap.from_fragments(
-                ((patterns.raw[e][key_len : key_len + 2], bool(patterns.nocase[e])) for e in mine), 2
-            ) if size >= 2 else None
-            self.parts.append((size, bitmap, Lookup(keys, mine)))
+            mine = where(which == k)
+            if len(mine):
+                keys = rest_key(buckets[mine], _leading(rest[mine], size), size)
+                self.parts.append((size, np.uint8(1 << k), Lookup(keys, entries[mine])))
+        self.marks = []
+        for offset in self.OFFSETS:
+            mine = where(shortest >= offset + 2)
+            if len(mine):
+                self.marks.append((offset, BucketMarks(buckets[mine], _pair_at(rest[mine], offset), 1 << which[mine], int(buckets.max()) + 1)))
+
+    def candidates(self, source: np.ndarray, starts: np.ndarray, buckets: np.ndarray, budget: int):
+        """Yield (starts, entries) pairs that agree on the first bytes behind their bucket's key."""
+        rest = keys_at(source, np.minimum(starts + self.key_len, len(source) - 8), 8)
+        ahead = self.marks[0][1].probe(buckets, _pair_at(rest, 0)) if self.marks else None
+        for size, bit, lookup in self.parts:
+            live = where(ahead & bit) if size >= 2 else np.arange(len(starts))
+            for offset, marks in self.marks[1:]:
+                if offset + 2 <= size:
+                    live = live[where(marks.probe(buckets[live], _pair_at(rest[live], offset)) & bit)]
+            key = rest_key(buckets[live], _leading(rest[live], size), size)
+            some = lookup.gate.passing(key)
+            lo, hi = lookup.find(key[some])
+            yield from _pairs(starts[live[some]], lo, hi, lookup.flat, budget)
+
+    @property
+    def nbytes(self) -> int:
+        return sum(x.nbytes for *_, x in self.parts) + sum(x.nbytes for _, x in self.marks)
+
+
+def _leading(rest: np.ndarray, size: int) -> np.ndarray:
+    return rest & np.uint64((1 << 8 * size) - 1)
+
+
+def _pair_at(rest: np.ndarray, offset: int) -> np.ndarray:
+    return rest >> np.uint64(8 * offset) & np.uint64(0xFFFF)
 
 
 class VerifyTable:
@@ -142,23 +204,11 @@ class VerifyTable:
         yield from _pairs(np.take(starts, some), lo, hi, self.lookup.flat, budget)
         if self.sub is None:
             return
-        last = len(source) - 8
         some = self.crowds.passing(keys)
         own = np.take(keys, some)
         bucket = np.minimum(np.searchsorted(self.crowded, own), len(self.crowded) - 1)
         real = where(self.crowded[bucket] == own)
-        starts, bucket = np.take(starts, np.take(some, real)), np.take(bucket, real)
-        for size, bitmap, lookup in self.sub.parts:
-            begin, at = starts, bucket
-            behind = np.minimum(begin + self.key_len, last)
-            if bitmap is not None:
-                window = buf[behind].astype(np.uint16) << 8 | buf[behind + 1]
-                live = where(bitmap.probe(window))
-                begin, at, behind = begin[live], at[live], behind[live]
-            key = rest_key(at, keys_at(source, behind, size), size)
-            live = lookup.gate.passing(key)
-            lo, hi = lookup.find(key[live])
-            yield from _pairs(begin[live], lo, hi, lookup.flat, budget)
+        yield from self.sub.candidates(source, np.take(starts, np.take(some, real)), np.take(bucket, real), budget)
 
 
 def _pairs(who: np.ndarray, lo: np.ndarray, hi: np.ndarray, flat: np.ndarray, budget: int):

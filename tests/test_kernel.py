@@ -13,6 +13,7 @@ from multisieve.patterns import Pattern, PatternSet, fold
 from multisieve.plans.bitmap import WindowBitmap
 from multisieve.plans.sieve import SieveConfig, SievePlan
 from multisieve.plans.tiers import TierSpec
+from multisieve.plans.verify import BucketMarks, keys_at
 from multisieve.streaming.flows import flow_step
 
 ALPHABETS = (b"ab", b"aBb%", bytes(range(97, 123)), bytes(range(256)))
@@ -81,6 +82,17 @@ def test_baselines_equal_brute_force(seed, monkeypatch):
         assert found(QGramBackward(ready), rows) == longer
 
 
+@pytest.mark.parametrize("direct", [0, 64])
+def test_crowded_buckets_of_long_strings_equal_brute_force(direct, monkeypatch):
+    monkeypatch.setattr(BucketMarks, "DIRECT", direct)
+    rnd = random.Random(9)
+    for _ in range(20):
+        heads = [bytes(rnd.choice(b"abB") for _ in range(rnd.choice([1, 2, 4, 8]))) for _ in range(4)]
+        patterns = [(k, rnd.choice(heads) + bytes(rnd.choice(b"abB") for _ in range(rnd.randint(0, 12))), rnd.random() < 0.2) for k in range(150)]
+        rows = [b"".join(rnd.choice(patterns)[1] for _ in range(30)) for _ in range(3)]
+        assert found(SievePlan.compile(patterns, SieveConfig(crowd_threshold=rnd.choice([1, 3]))), rows) == brute(patterns, rows)
+
+
 def test_half_sharing_strings_pass_the_bitmaps_and_fail_verification():
     plan = SievePlan.compile([(0, "AABB"), (1, "CCDD")])
     stats = {}
@@ -157,6 +169,24 @@ def test_crowded_bucket_answers_alike_and_second_stage_cuts_pairs():
     assert any(t.sub for t in two.tables) and not any(t.sub for t in one.tables)
 
 
+@pytest.mark.parametrize("direct", [0, 64])
+def test_every_crowded_bucket_has_its_own_bitmaps(direct, monkeypatch):
+    monkeypatch.setattr(BucketMarks, "DIRECT", direct)
+    heads = {"http": "abcd", "host": "wxyz"}
+    strings = [f"{head}{x}{y}{end}" for head, letters in heads.items() for x in letters for y in letters for end in ("t", "")]
+    plan = SievePlan.compile(strings)
+    (table,) = plan.tables
+    assert len(table.crowded) == 2 and len(table.lookup.flat) == 0
+    text, _ = laid_out([b"httpab.." + b"httpwx.." + bytes(8)])
+    starts = np.array([0, 8])
+    bucket = np.searchsorted(table.crowded, keys_at(text, starts, 4))
+    offset, marks = table.sub.marks[0]
+    passed = marks.probe(bucket, keys_at(text, starts + 4 + offset, 2))
+    assert passed[0] and not passed[1]
+    rows = ["x".join(strings).encode(), b"httpwxt hostabt", b"hostwx", b"httpab"[:5]]
+    assert found(plan, rows) == brute([(k, x.encode(), False) for k, x in enumerate(strings)], rows)
+
+
 def test_plan_file_diff_and_footprint(tmp_path):
     old, new = SievePlan.compile([(1, "abcd"), (2, "x")]), SievePlan.compile([(1, "abcd"), (3, "yz")])
     assert new.diff(old) == {"added": [3], "dropped": [2]}
