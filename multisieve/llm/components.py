@@ -11,16 +11,30 @@ from pyspark.sql import functions as F
 from multisieve.llm.common import Scratch
 
 
-def _nearest(links: DataFrame) -> DataFrame:
-    """Smallest partner of each left end, itself included."""
-    return links.groupBy("u").agg(F.min("v").alias("low")).withColumn("low", F.least("u", "low"))
+#: The links of one node are dealt to as many tasks; a mask of them fits a long.
+SHARES = 64
+
+
+def _with_lowest(links: DataFrame) -> DataFrame:
+    """Links with the smallest partner of u, u included, as ``low``.
+
+    A star's centre may have most of all links. They are therefore joined by u and a share drawn
+    from v; the smallest partner goes once to each share that u has, so to no more than 64.
+    """
+    shared = links.withColumn("share", F.pmod(F.xxhash64("v"), F.lit(SHARES)).cast("int"))
+    lowest = shared.groupBy("u").agg(
+        F.min("v").alias("low"), F.bit_or(F.expr("shiftleft(1L, share)")).alias("mask")
+    )
+    places = F.expr(f"filter(sequence(0, {SHARES - 1}), x -> (shiftright(mask, x) & 1L) = 1L)")
+    sent = lowest.select("u", F.least("u", "low").alias("low"), F.explode(places).alias("share"))
+    return shared.join(sent, ["u", "share"]).drop("share")
 
 
 def _to_neighbours(links: DataFrame) -> DataFrame:
     """Hang every larger neighbour of u on u's smallest neighbour (rows may repeat)."""
     both = links.union(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
     return (
-        both.join(_nearest(both), "u")
+        _with_lowest(both)
         .filter(F.col("v") > F.col("u"))
         .select(F.col("v").alias("u"), F.col("low").alias("v"))
     )
@@ -28,7 +42,7 @@ def _to_neighbours(links: DataFrame) -> DataFrame:
 
 def _to_smaller(links: DataFrame) -> DataFrame:
     """Hang u and its smaller neighbours on the smallest of them (links have u > v)."""
-    joined = links.join(_nearest(links), "u")
+    joined = _with_lowest(links)
     return (
         joined.select(F.col("v").alias("u"), F.col("low").alias("v"))
         .union(joined.select("u", F.col("low").alias("v")))

@@ -13,6 +13,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from multisieve.llm import configurations, fingerprints, minhash, packing, secrets
+from multisieve.llm.common import Scratch
+from multisieve.llm.components import connected_components
 from multisieve.llm.shingles import shingle_set
 from multisieve.llm.tokens import Encoder
 
@@ -314,3 +316,28 @@ def test_knapsack_pricing():
 def test_extra_columns_do_not_clash(spark):
     df = table(spark, ["a b c d e"]).withColumn("component", F.lit(1)).withColumn("length", F.lit("x")).withColumn("block", F.lit(2))
     assert minhash.near_duplicates(df).count() == packing.pack(df, PATH).count() == fingerprints.fingerprint_neighbours(df).count() == 1
+
+
+@pytest.mark.parametrize("shape", ["star", "chain", "random", "empty"])
+def test_components_equal_union_find(spark, shape):
+    rnd = random.Random(5)
+    links = {
+        "star": [(7, k) for k in range(300)] + [(k, k + 1) for k in range(400, 420)] + [(7, 7), (9, 7)],
+        "chain": [(k, k + 1) for k in range(-30, 60)],
+        "random": [(rnd.randint(0, 400), rnd.randint(0, 400)) for _ in range(250)],
+        "empty": [],
+    }[shape]
+    parent = {}
+
+    def root(x):
+        parent.setdefault(x, x)
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for u, v in links:
+        if u != v:
+            a, b = root(u), root(v)
+            parent[max(a, b)] = min(a, b)
+    got = connected_components(spark.createDataFrame(links, "u long, v long"), Scratch(spark)).collect()
+    assert len(got) == len(set(got)) and {tuple(r) for r in got} == {(x, root(x)) for x in parent}
