@@ -177,7 +177,8 @@ class VerifyTable:
     def __init__(self, patterns: PatternSet, members: np.ndarray, shortest: int, *, layout: str, load: float, two_stage: bool, crowd: int):
         self.key_len = min(8, shortest)
         self.folding = bool(patterns.nocase.any())
-        self.settled = 0 if self.folding else self.key_len  # bytes that equal keys prove equal
+        # Bytes that equal keys prove equal: none where letters are folded or a slot may hold other keys.
+        self.settled = 0 if self.folding or layout == "hash" else self.key_len
         folded = [r.translate(FOLD.tobytes()) for r in patterns.raw] if self.folding else patterns.raw
         keys = keys_of([folded[e] for e in members], self.key_len)
         self.sub, self.crowded = None, np.zeros(0, dtype=np.uint64)

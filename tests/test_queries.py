@@ -42,6 +42,10 @@ def test_query_equals_sql(spark, sf_dir, duck, name):
     assert ours == theirs
 
 
+def test_hash_tables_equal_sql(spark, sf_dir, duck):
+    test_query_equals_sql(spark, sf_dir, duck, "q_table_hash")
+
+
 def test_entry_and_registers(spark):
     df = __spark_entry__.entry(spark)
     assert df.columns == ["doc_id", "lang", "pid", "start", "len"] and df.count() > 0
